@@ -26,7 +26,9 @@ training rows every token is the unknown word; extra columns are ignored.
 
 from __future__ import annotations
 
+import itertools
 import zlib
+from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -35,7 +37,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, cut
+from .common import LOWER_BYTES, cut, release
 
 BLOCK_TOKENS = 2_000_000
 START = np.uint64(1)
@@ -43,7 +45,7 @@ END_HASH = np.uint64(2)
 KEPT = 2
 SENT = "part int, block long, kind int, words binary, first binary, runs binary, counts binary"
 ANSWER = "block long, part int, kind int, body binary, stats array<long>"
-PACKED = "block long, docs binary, words binary, tokens binary, n_tokens long"
+PACKED = "block long, docs binary, words binary, places binary, tokens binary, n_tokens long"
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -101,7 +103,7 @@ class Block:
         docs = unpack(row["docs"], np.int64).reshape(3, -1)
         self.ids, self.fold, self.sizes = docs
         self.hashes = unpack_sorted(row["words"])
-        self.tokens = unpack(row["tokens"], np.uint32)
+        self.tokens = _unplanes32(row["places"])[_unplanes32(row["tokens"])]
         self.end = int(np.searchsorted(self.hashes, END_HASH))
         starts = np.concatenate([[0], np.cumsum(self.sizes)[:-1]]).astype(np.int64)
         self.first = np.zeros(len(self.tokens), dtype=bool)
@@ -127,7 +129,7 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         task, done = TaskContext.get().partitionId(), []
-        names: dict[bytes, int] = {}
+        names = numbering()
         ids, folds, sizes, tokens, held_tokens = [], [], [], [], 0
 
         def block() -> pd.DataFrame:
@@ -139,8 +141,7 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
             doc_rows = np.array([ids, folds, sizes], dtype=np.int64)
             done.append(1)
             number = xxh64_intdigest(f"{task}:{len(done)}".encode() + doc_rows.tobytes(), 1) >> 1
-            out = pd.DataFrame({"block": [number], "docs": [pack(doc_rows)], "words": [pack_sorted(every)], "tokens": [pack(order[got])], "n_tokens": [len(got)]})
-            names.clear()
+            out = pd.DataFrame({"block": [number], "docs": [pack(doc_rows)], "words": [pack_sorted(every)], "places": [_planes32(order)], "tokens": [_planes32(got)], "n_tokens": [len(got)]})
             for x in (ids, folds, sizes, tokens):
                 x.clear()
             return out
@@ -148,9 +149,8 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
         for b in batches:
             for k, h, t in zip(b["k"], b["h"], b["t"], strict=True):
                 found = (t or "").encode("utf-8", "surrogatepass").translate(LOWER_BYTES).split()
-                put = names.setdefault
                 numbers = np.empty(len(found) + 1, dtype=np.uint32)
-                numbers[:-1] = [put(w, len(names) + 1) for w in found]
+                numbers[:-1] = [names[w] for w in found]
                 numbers[-1] = 0
                 ids.append(MISSING if pd.isna(k) else int(k))
                 folds.append(int(h))
@@ -159,7 +159,7 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
                 held_tokens += len(numbers)
                 if held_tokens >= BLOCK_TOKENS:
                     yield block()
-                    held_tokens = 0
+                    names, held_tokens = numbering(), 0
         if ids:
             yield block()
 
@@ -170,6 +170,19 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
 MISSING = -(1 << 63)
 
 
+def numbering() -> defaultdict:
+    """Words to numbers from one, in order of first use; frequent words so get small numbers, which pack well."""
+    return defaultdict(itertools.count(1).__next__)
+
+
+def _planes32(a: np.ndarray) -> bytes:
+    return zlib.compress(np.ascontiguousarray(a.astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes(), 1)
+
+
+def _unplanes32(data: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(4, -1).T).reshape(-1).view(np.uint32)
+
+
 def _part(hashes: np.ndarray, parts: int) -> np.ndarray:
     """Hash partition by the upper bits, so that a sorted list falls into runs."""
     return ((hashes >> np.uint64(40)) * np.uint64(parts) >> np.uint64(24)).astype(np.int64)
@@ -420,15 +433,17 @@ def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text"
     spark = docs.sparkSession
     packed = tokenised(docs, held, key, text)
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    packed = cut(packed.repartition(width, "block"))
+    packed = cut(packed)
     total = packed.agg(F.sum("n_tokens")).first()[0] or 0
     parts = max(width, -(-total // part_tokens))
     heavy = heavy_contexts(packed, parts, total)
     answered = cut(answers(requests(packed, parts, heavy), top))
+    release(spark)  # of the bigram lists just answered, the largest shuffle here
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
     listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in (1, 2)}
     spectrum = spectrum_of(listed[1], listed[2][2:], top)
     answered = answered.where("block <> -1")
     weights = cut(backoff_weights(context_sums(packed, answered, spectrum, parts, heavy)))
+    release(spark)
     return token_scores(packed, answered, weights, spectrum, parts, heavy)
