@@ -37,7 +37,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, cut, release
+from .common import LOWER_BYTES, cut, dropping_shuffles
 
 BLOCK_TOKENS = 2_000_000
 START = np.uint64(1)
@@ -68,6 +68,17 @@ def unpack_sorted(data: bytes) -> np.ndarray:
     return np.cumsum(np.ascontiguousarray(planes.T).reshape(-1).view(np.uint64), dtype=np.uint64)
 
 
+def short_hashes(a: np.ndarray) -> bytes:
+    """The upper 48 bits of hashes: within one context they tell its words apart."""
+    return np.ascontiguousarray(a.view(np.uint8).reshape(-1, 8)[:, 2:]).tobytes()
+
+
+def long_hashes(data: bytes) -> np.ndarray:
+    out = np.zeros((len(data) // 6, 8), dtype=np.uint8)
+    out[:, 2:] = np.frombuffer(data, dtype=np.uint8).reshape(-1, 6)
+    return out.reshape(-1).view(np.uint64)
+
+
 @dataclass(frozen=True)
 class Discounts:
     """Good-Turing discounts of one order, for counts 0..top; above top there is none."""
@@ -256,7 +267,7 @@ def requests(packed: DataFrame, parts: int, heavy: np.ndarray) -> DataFrame:
             at = order[s]
             own, runs = np.unique((distinct[at] >> np.uint64(32)).astype(np.int64), return_counts=True)
             word = (distinct[at] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            yield p, row["block"], 2, b.hashes[word].tobytes(), pack_sorted(b.hashes[own]), pack(runs.astype(np.uint32)), pack(counted[at].astype(np.uint32))
+            yield p, row["block"], 2, short_hashes(b.hashes[word]), pack_sorted(b.hashes[own]), pack(runs.astype(np.uint32)), pack(counted[at].astype(np.uint32))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -283,7 +294,7 @@ def answers(sent: DataFrame, top: int) -> DataFrame:
                 counts = np.concatenate([_unplanes(x) for x in g["counts"]])
                 joint = np.concatenate(lists)
             else:
-                lists = [np.frombuffer(x, dtype=np.uint64) for x in g["words"]]
+                lists = [long_hashes(x) for x in g["words"]]
                 context = np.concatenate([np.repeat(unpack_sorted(f), unpack(r, np.uint32)) for f, r in zip(g["first"], g["runs"], strict=True)])
                 counts = np.concatenate([unpack(x, np.uint32) for x in g["counts"]]).astype(np.int64)
                 joint = (context * np.uint64(0x9E3779B97F4A7C15) ^ (context >> np.uint64(29))) + np.concatenate(lists) * np.uint64(0xC2B2AE3D27D4EB4F)
@@ -430,6 +441,12 @@ def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text"
 
     Rows: doc_id, held_out, n_tokens, n_known, train_tokens, base_score (add-one unigrams), score (log10 probability).
     """
+    spark = docs.sparkSession
+    with dropping_shuffles(spark):
+        return _score(docs, held, key, text, top, part_tokens)
+
+
+def _score(docs: DataFrame, held: Column, key: str, text: str, top: int, part_tokens: int) -> DataFrame:
     spark = docs.sparkSession
     packed = tokenised(docs, held, key, text)
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -438,12 +455,10 @@ def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text"
     parts = max(width, -(-total // part_tokens))
     heavy = heavy_contexts(packed, parts, total)
     answered = cut(answers(requests(packed, parts, heavy), top))
-    release(spark)  # of the bigram lists just answered, the largest shuffle here
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
     listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in (1, 2)}
     spectrum = spectrum_of(listed[1], listed[2][2:], top)
     answered = answered.where("block <> -1")
     weights = cut(backoff_weights(context_sums(packed, answered, spectrum, parts, heavy)))
-    release(spark)
     return token_scores(packed, answered, weights, spectrum, parts, heavy)
