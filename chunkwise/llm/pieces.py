@@ -18,6 +18,7 @@ columns pass through.
 from __future__ import annotations
 
 import hashlib
+import itertools
 import math
 import re
 from collections import Counter
@@ -33,8 +34,9 @@ MARKER = "▁"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 NORMAL, BYTE = 1, 6
 NO_SCORE = -1e18
-REMEMBERED = 300_000
+REMEMBERED = 600_000
 BATCH_CELLS = 400_000
+CHUNK_CHARS = 3_000_000
 
 
 def _varint(data: bytes, at: int) -> tuple[int, int]:
@@ -102,12 +104,14 @@ class PieceModel:
     longest: int
     _known: dict[str, tuple[tuple[int, ...], float]] = field(default_factory=dict)
     _split: re.Pattern | None = None
+    _codes: np.ndarray | None = None
+    _bytes: list[bytes] | None = None
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k not in ("_known", "_split")}
+        return {k: v for k, v in self.__dict__.items() if k not in ("_known", "_split", "_codes", "_bytes")}
 
     def __setstate__(self, state):
-        self.__dict__.update(state, _known={}, _split=None)
+        self.__dict__.update(state, _known={}, _split=None, _codes=None, _bytes=None)
 
     def segments(self, text: str) -> list[str]:
         """Independent parts of an escaped text: runs of markers with what follows, and single foreign characters."""
@@ -117,34 +121,40 @@ class PieceModel:
         return self._split.findall(text)
 
     def encode(self, text: str) -> tuple[list[int], float]:
-        return next(self.encode_all([text]))
+        return next(iter(self.encode_all([text])))
 
     def encode_all(self, texts: Iterable[str]) -> Iterator[tuple[list[int], float]]:
         """(ids, log score) of each text; the score of a byte piece is byte_score."""
+        held, size = [], 0
         for text in texts:
-            if not text:
-                yield [], 0.0
-                continue
+            held.append(text)
+            size += len(text)
+            if size > CHUNK_CHARS:
+                yield from self._encode_chunk(held)
+                held, size = [], 0
+        yield from self._encode_chunk(held)
+
+    def _encode_chunk(self, texts: list[str]) -> Iterator[tuple[list[int], float]]:
+        # A marker that a text itself holds is foreign: it is spelled in bytes, so that decoding is exact.
+        found = [[self.segments((MARKER + part if n == 0 else part).replace(" ", MARKER)) for n, part in enumerate(t.split(MARKER))] if t else [] for t in texts]
+        known = self._known
+        every = {s for parts in found for part in parts for s in part}
+        fresh = every.difference(known)
+        if len(known) + len(fresh) > REMEMBERED:
+            known.clear()
+            fresh = every
+        self._learn(list(fresh))
+        mark = self.byte_ids[list(MARKER.encode())].tolist()
+        for parts in found:
             ids: list[int] = []
             total = 0.0
-            # A marker that the text itself holds is foreign: it is spelled in bytes, so that decoding is exact.
-            parts = text.split(MARKER) if MARKER in text else [text]
             for n, part in enumerate(parts):
                 if n:
-                    ids += self.byte_ids[list(MARKER.encode())].tolist()
+                    ids += mark
                     total += 3 * self.byte_score
-                found = self.segments((MARKER + part if n == 0 else part).replace(" ", MARKER))
-                known = self._known
-                fresh = {s for s in found if s not in known}
-                if fresh:
-                    if len(known) + len(fresh) > REMEMBERED:
-                        known.clear()
-                        fresh = set(found)
-                    self._learn(list(fresh))
-                for s in found:
-                    got, value = known[s]
-                    ids += got
-                    total += value
+                got = [known[s] for s in part]
+                ids.extend(itertools.chain.from_iterable([g for g, _ in got]))
+                total += sum([v for _, v in got])
             yield ids, total
 
     def _learn(self, fresh: list[str]) -> None:
@@ -160,12 +170,17 @@ class PieceModel:
 
     def _viterbi(self, group: list[str]) -> list[tuple[tuple[int, ...], float]]:
         """Best paths of many segments at once. Ties: the longer last piece wins."""
-        width = max(map(len, group))
-        sizes = np.array([len(s) for s in group])
+        if self._codes is None:
+            self._codes = np.full(0x110000, -1, dtype=np.int32)
+            self._codes[[ord(c) for c in self.alphabet]] = list(self.alphabet.values())
+        sizes = np.fromiter(map(len, group), dtype=np.int64, count=len(group))
+        width = int(sizes.max())
+        points = np.frombuffer("".join(group).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+        filled = np.arange(width)[None, :] < sizes[:, None]
         codes = np.zeros((len(group), width), dtype=np.int32)
-        for row, s in enumerate(group):
-            codes[row, : len(s)] = [self.alphabet.get(c, -1) for c in s]
-        spelled = np.array([[len(c.encode("utf-8", "surrogatepass")) for c in s] + [0] * (width - len(s)) for s in group], dtype=np.float64)
+        codes[filled] = self._codes[points]
+        spelled = np.zeros((len(group), width))
+        spelled[filled] = 1 + (points >= 0x80) + (points >= 0x800) + (points >= 0x10000)
         best = np.full((len(group), width + 1), NO_SCORE)
         best[:, 0] = 0
         came = np.zeros((len(group), width + 1), dtype=np.int32)
@@ -197,26 +212,34 @@ class PieceModel:
                 better = value > best[at, j + 1]
                 at = at[better]
                 best[at, j + 1], came[at, j + 1], piece[at, j + 1] = value[better], i, got[better]
-        out = []
-        for row, s in enumerate(group):
-            path, at = [], len(s)
-            links, held = came[row].tolist(), piece[row].tolist()
+        # All paths are walked back together; places[row, step] is the step-th last piece.
+        places = np.zeros((len(group), width), dtype=np.int32)
+        steps = np.zeros(len(group), dtype=np.int64)
+        bytes_in = np.zeros(len(group), dtype=bool)
+        rows, at = np.arange(len(group)), sizes.copy()
+        while len(rows):
+            got = piece[rows, at]
+            places[rows, steps[rows]] = got
+            steps[rows] += 1
+            bytes_in[rows] |= got < 0
+            at = came[rows, at].astype(np.int64)
+            rows, at = rows[at > 0], at[at > 0]
+        value = best[np.arange(len(group)), sizes].tolist()
+        out = [(tuple(p[n - 1 :: -1]) if n < width else tuple(p[::-1]), v) for p, n, v in zip(places.tolist(), steps.tolist(), value, strict=True)]
+        for row in np.flatnonzero(bytes_in):
+            path, at = [], len(group[row])
             while at:
-                was = links[at]
-                if held[at] >= 0:
-                    path.append(held[at])
-                else:
-                    path += self.byte_ids[list(s[was:at].replace(MARKER, " ").encode("utf-8", "surrogatepass"))][::-1].tolist()
+                was, got = int(came[row, at]), int(piece[row, at])
+                path += [got] if got >= 0 else self.byte_ids[list(group[row][was:at].replace(MARKER, " ").encode("utf-8", "surrogatepass"))][::-1].tolist()
                 at = was
-            out.append((tuple(path[::-1]), float(best[row, len(s)])))
+            out[row] = (tuple(path[::-1]), value[row])
         return out
 
     def decode(self, ids: Iterable[int]) -> str:
         """The text of piece ids: byte pieces are joined, markers become spaces, the leading one goes."""
-        out = bytearray()
-        for i in ids:
-            out += bytes([int(self.pieces[i][1:-1], 16)]) if self.kinds[i] == BYTE else self.pieces[i].replace(MARKER, " ").encode()
-        return out.decode("utf-8", "surrogatepass")[1:]
+        if self._bytes is None:
+            self._bytes = [bytes([int(p[1:-1], 16)]) if k == BYTE else p.replace(MARKER, " ").encode() for p, k in zip(self.pieces, self.kinds, strict=True)]
+        return b"".join([self._bytes[i] for i in ids]).decode("utf-8", "surrogatepass")[1:]
 
 
 def build_model(path: str = DEFAULT_MODEL) -> PieceModel:
