@@ -1,0 +1 @@
+"""Star-schema queries cut into chunk subqueries that are scheduled, re-executed, checkpointed and merged."""
