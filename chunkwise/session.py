@@ -30,7 +30,7 @@ def ship(spark: SparkSession) -> None:
 
 def estimated_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of a frame."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def small(df: DataFrame, limit: int = BROADCAST_BYTES) -> DataFrame:

@@ -93,4 +93,4 @@ STAR_SQL = """lo AS (SELECT l_orderkey AS lo_orderkey, l_linenumber AS lo_linenu
  p AS (SELECT p_partkey, p_brand AS p_category, CAST(ceil(CAST(regexp_extract(p_brand, '(\\d+)$', 1) AS INTEGER) / 5) AS INTEGER) AS p_mfgr, p_brand || '-' || lpad(CAST(p_size AS VARCHAR), 2, '0') AS p_brand1, p_size, p_type, CAST(p_retailprice AS DECIMAL(12,2)) * CAST(0.6 AS DECIMAL(2,1)) AS p_cost FROM part),
  s AS (SELECT s_suppkey, n_name AS s_nation, r_name AS s_region, n_name || '-' || (s_suppkey % 10) AS s_city, s_acctbal FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
  c AS (SELECT c_custkey, n_name AS c_nation, r_name AS c_region, n_name || '-' || (c_custkey % 10) AS c_city, c_acctbal, c_mktsegment FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
- star AS (SELECT *, year(lo_orderdate) AS d_year, month(lo_orderdate) AS d_month, year(lo_orderdate) * 100 + month(lo_orderdate) AS d_yearmonthnum, week(lo_orderdate) AS d_week FROM lo JOIN p ON lo_partkey = p_partkey JOIN s ON lo_suppkey = s_suppkey JOIN c ON lo_custkey = c_custkey)"""
+ star AS (SELECT *, CAST(year(lo_orderdate) AS INTEGER) AS d_year, CAST(month(lo_orderdate) AS INTEGER) AS d_month, CAST(year(lo_orderdate) * 100 + month(lo_orderdate) AS INTEGER) AS d_yearmonthnum, CAST(week(lo_orderdate) AS INTEGER) AS d_week FROM lo JOIN p ON lo_partkey = p_partkey JOIN s ON lo_suppkey = s_suppkey JOIN c ON lo_custkey = c_custkey)"""
