@@ -18,7 +18,6 @@ columns pass through.
 from __future__ import annotations
 
 import hashlib
-import itertools
 import math
 import re
 from collections import Counter
@@ -34,9 +33,9 @@ MARKER = "▁"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 NORMAL, BYTE = 1, 6
 NO_SCORE = -1e18
-REMEMBERED = 600_000
-BATCH_CELLS = 400_000
-CHUNK_CHARS = 3_000_000
+REMEMBERED = 300_000
+BATCH_CELLS = 250_000
+CHUNK_CHARS = 1_500_000
 
 
 def _varint(data: bytes, at: int) -> tuple[int, int]:
@@ -102,7 +101,7 @@ class PieceModel:
     byte_ids: np.ndarray
     byte_score: float
     longest: int
-    _known: dict[str, tuple[tuple[int, ...], float]] = field(default_factory=dict)
+    _known: dict[str, tuple[bytes, float]] = field(default_factory=dict)
     _split: re.Pattern | None = None
     _codes: np.ndarray | None = None
     _bytes: list[bytes] | None = None
@@ -120,10 +119,10 @@ class PieceModel:
             self._split = re.compile(f"{MARKER}+[{own}]*|[{own}]+|.", re.DOTALL)
         return self._split.findall(text)
 
-    def encode(self, text: str) -> tuple[list[int], float]:
+    def encode(self, text: str) -> tuple[np.ndarray, float]:
         return next(iter(self.encode_all([text])))
 
-    def encode_all(self, texts: Iterable[str]) -> Iterator[tuple[list[int], float]]:
+    def encode_all(self, texts: Iterable[str]) -> Iterator[tuple[np.ndarray, float]]:
         """(ids, log score) of each text; the score of a byte piece is byte_score."""
         held, size = [], 0
         for text in texts:
@@ -134,7 +133,7 @@ class PieceModel:
                 held, size = [], 0
         yield from self._encode_chunk(held)
 
-    def _encode_chunk(self, texts: list[str]) -> Iterator[tuple[list[int], float]]:
+    def _encode_chunk(self, texts: list[str]) -> Iterator[tuple[np.ndarray, float]]:
         # A marker that a text itself holds is foreign: it is spelled in bytes, so that decoding is exact.
         found = [[self.segments((MARKER + part if n == 0 else part).replace(" ", MARKER)) for n, part in enumerate(t.split(MARKER))] if t else [] for t in texts]
         known = self._known
@@ -144,18 +143,18 @@ class PieceModel:
             known.clear()
             fresh = every
         self._learn(list(fresh))
-        mark = self.byte_ids[list(MARKER.encode())].tolist()
+        mark = self.byte_ids[list(MARKER.encode())].astype("<i4").tobytes()
         for parts in found:
-            ids: list[int] = []
+            ids: list[bytes] = []
             total = 0.0
             for n, part in enumerate(parts):
                 if n:
-                    ids += mark
+                    ids.append(mark)
                     total += 3 * self.byte_score
                 got = [known[s] for s in part]
-                ids.extend(itertools.chain.from_iterable([g for g, _ in got]))
+                ids += [g for g, _ in got]
                 total += sum([v for _, v in got])
-            yield ids, total
+            yield np.frombuffer(b"".join(ids), dtype="<i4"), total
 
     def _learn(self, fresh: list[str]) -> None:
         fresh.sort(key=len)
@@ -168,7 +167,7 @@ class PieceModel:
             self._known.update(zip(group, self._viterbi(group), strict=True))
             start = end
 
-    def _viterbi(self, group: list[str]) -> list[tuple[tuple[int, ...], float]]:
+    def _viterbi(self, group: list[str]) -> list[tuple[bytes, float]]:
         """Best paths of many segments at once. Ties: the longer last piece wins."""
         if self._codes is None:
             self._codes = np.full(0x110000, -1, dtype=np.int32)
@@ -225,21 +224,22 @@ class PieceModel:
             at = came[rows, at].astype(np.int64)
             rows, at = rows[at > 0], at[at > 0]
         value = best[np.arange(len(group)), sizes].tolist()
-        out = [(tuple(p[n - 1 :: -1]) if n < width else tuple(p[::-1]), v) for p, n, v in zip(places.tolist(), steps.tolist(), value, strict=True)]
+        packed = np.ascontiguousarray(places[:, ::-1]).astype("<i4").tobytes()
+        out = [(packed[4 * (i * width + width - n) : 4 * (i + 1) * width], v) for i, (n, v) in enumerate(zip(steps.tolist(), value, strict=True))]
         for row in np.flatnonzero(bytes_in):
             path, at = [], len(group[row])
             while at:
                 was, got = int(came[row, at]), int(piece[row, at])
                 path += [got] if got >= 0 else self.byte_ids[list(group[row][was:at].replace(MARKER, " ").encode("utf-8", "surrogatepass"))][::-1].tolist()
                 at = was
-            out[row] = (tuple(path[::-1]), value[row])
+            out[row] = (np.array(path[::-1], dtype="<i4").tobytes(), value[row])
         return out
 
     def decode(self, ids: Iterable[int]) -> str:
         """The text of piece ids: byte pieces are joined, markers become spaces, the leading one goes."""
         if self._bytes is None:
             self._bytes = [bytes([int(p[1:-1], 16)]) if k == BYTE else p.replace(MARKER, " ").encode() for p, k in zip(self.pieces, self.kinds, strict=True)]
-        return b"".join([self._bytes[i] for i in ids]).decode("utf-8", "surrogatepass")[1:]
+        return b"".join([self._bytes[i] for i in (ids.tolist() if isinstance(ids, np.ndarray) else ids)]).decode("utf-8", "surrogatepass")[1:]
 
 
 def build_model(path: str = DEFAULT_MODEL) -> PieceModel:
@@ -304,7 +304,7 @@ def encode_column(docs: DataFrame, model: PieceModel, text: str = "text", column
 
     def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for b in batches:
-            yield pd.Series([np.array(ids, dtype=np.int32) for ids, _ in shared.value.encode_all(t or "" for t in b)], dtype=object)
+            yield pd.Series([ids for ids, _ in shared.value.encode_all(t or "" for t in b)], dtype=object)
 
     return docs.withColumn(column, F.pandas_udf(run, "array<int>")(F.col(text).cast("string")))
 
@@ -332,8 +332,7 @@ def digest(docs: DataFrame, model: PieceModel, key: str = "doc_id", text: str =
             texts = [t or "" for t in b["__text"]]
             out = []
             for k, t, (ids, score) in zip(b["__key"], texts, m.encode_all(texts), strict=True):
-                a = np.array(ids, dtype="<i4")
-                out.append((k, len(a), int(fallback[a].sum()) if len(a) else 0, hashlib.sha256(a.tobytes()).hexdigest(), score, m.decode(ids) == t))
+                out.append((k, len(ids), int(fallback[ids].sum()) if len(ids) else 0, hashlib.sha256(ids.tobytes()).hexdigest(), score, m.decode(ids) == t))
             yield pd.DataFrame(out, columns=["__key", "n_pieces", "n_bytes", "ids_sha256", "log_score", "restored"]).astype({"__key": b["__key"].dtype})
 
     picked = docs.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text"))
