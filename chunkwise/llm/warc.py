@@ -26,6 +26,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import cut
+
 #: Fixed values of the format.
 VERSION, EOL = "WARC/1.1", "\r\n"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -208,6 +210,7 @@ def digest_table(records: DataFrame) -> DataFrame:
     """page_id, payload_bytes, payload_digest, record_type, refers_to; a revisit's bytes are those of the response it names."""
     checked = F.when(F.col("payload").isNull() | (F.sha1("payload") == F.col("digest")), F.col("digest")).otherwise(F.raise_error(F.concat(F.lit("digest differs: "), F.col("record_id"))))
     seen = records.select("record_id", "page_id", "record_type", "refers_to", "refers_record", F.octet_length("payload").cast("long").alias("own"), checked.alias("payload_digest"))
+    seen = cut(seen)  # payloads are read once; what follows joins a few numbers a record
     named = seen.where("record_type = 'response'").select(F.col("record_id").alias("refers_record"), F.col("own").alias("named_bytes"))
     a = seen.where("record_type = 'response'").select("page_id", F.col("own").alias("payload_bytes"), "payload_digest", "record_type", "refers_to")
     b = seen.where("record_type = 'revisit'").join(named, "refers_record", "left").select("page_id", F.col("named_bytes").alias("payload_bytes"), "payload_digest", "record_type", "refers_to")
