@@ -26,16 +26,19 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
 
 MARKER = "▁"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 NORMAL, BYTE = 1, 6
 NO_SCORE = -1e18
-REMEMBERED = 300_000
+REMEMBERED = 200_000
 BATCH_CELLS = 250_000
 CHUNK_CHARS = 1_500_000
+SLICE_ROWS = 256
 
 
 def _varint(data: bytes, at: int) -> tuple[int, int]:
@@ -299,14 +302,21 @@ def build_model(path: str = DEFAULT_MODEL) -> PieceModel:
 
 
 def encode_column(docs: DataFrame, model: PieceModel, text: str = "text", column: str = "pieces") -> DataFrame:
-    """docs with an array of piece ids."""
+    """docs with an array of piece ids (a column of that name is replaced); texts become Python strings a slice at a time."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-
-    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        for b in batches:
-            yield pd.Series([ids for ids, _ in shared.value.encode_all(t or "" for t in b)], dtype=object)
-
-    return docs.withColumn(column, F.pandas_udf(run, "array<int>")(F.col(text).cast("string")))
+    docs = docs.drop(column)
+    names = docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, SLICE_ROWS):
+                part = batch.slice(at, SLICE_ROWS)
+                found = [ids for ids, _ in shared.value.encode_all(t or "" for t in part.column(names.index(text)).to_pylist())]
+                ends = np.cumsum([0, *map(len, found)])
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(found), pa.int32()))
+                yield pa.RecordBatch.from_arrays([*part.columns, lists], names=[*names, column])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(column, ArrayType(IntegerType()))]))
 
 
 def decode_column(docs: DataFrame, model: PieceModel, pieces: str = "pieces", column: str = "text") -> DataFrame:
