@@ -7,8 +7,9 @@ cannot hold a nearer vector. slack one is exact; above one prunes more and may m
 Each shard answers with its k best in double precision on the original vectors, and the shards'
 answers meet in a top-k by query.
 
-Scale: queries travel in blocks of bounded size to every shard, so a task holds one shard and one
-block; results are k rows per query and shard, and are combined map-side by a rank limit.
+Scale: a task holds one shard and one block of queries, both of bounded size; every shard meets every
+block, so rows sent grow as rows times queries over that size. Results are k rows per query and shard,
+and are combined map-side by a rank limit.
 
 Cases: vectors that are null, zero, or hold null or non-finite components take no part, neither do
 rows without an id, nor vectors of another length than the most common one; ties go to the smaller
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 from .common import cut
 
 SHARD_ROWS = 8192
-QUERY_BLOCK = 1024
+QUERY_BLOCK = 8192
 LEAF = 128
 FOUND = "query_id long, vec_id long, score double"
 
@@ -113,28 +114,25 @@ def nearest(rows: DataFrame, is_query: Column, k: int = 5, slack: float = 1.0, k
     queries = fit.where(is_query(F.col("id")) if callable(is_query) else is_query)
     asked = queries.count()
     blocks = max(1, -(-asked // query_block))
-    data = fit.select(F.pmod(F.xxhash64("id", F.lit(5)), F.lit(shards)).cast("int").alias("shard"), F.lit(-1).alias("block"), "id", "v")
-    # A shard's tree serves all blocks: its own row group holds data and, block by block, the queries.
+    # A shard's tree is grown anew for each block, which costs little beside the search of a block.
+    data = fit.select(F.pmod(F.xxhash64("id", F.lit(5)), F.lit(shards)).cast("int").alias("shard"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), "id", "v")
     ask = queries.select(F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), F.pmod(F.xxhash64("id", F.lit(6)), F.lit(blocks)).cast("int").alias("block"), "id", "v")
 
     def stacked(frame: pd.DataFrame) -> np.ndarray:
         return np.stack(frame["v"].to_list()).astype(np.float64) if len(frame) else np.zeros((0, width))
 
-    def run(shard: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+    def run(where: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
             return pd.DataFrame({"query_id": [], "vec_id": [], "score": []}).astype({"query_id": "int64", "vec_id": "int64", "score": "float64"})
         raw, ids = stacked(left), left["id"].to_numpy()
         norms = np.sqrt((raw * raw).sum(1))
         unit = raw / norms[:, None]
         tree = build_tree(unit, np.random.default_rng(1))
-        out = []
-        for _, part in right.groupby("block"):
-            q_ids, q_raw = part["id"].to_numpy(), stacked(part)
-            best, who = search(tree, unit, ids, raw, norms, q_ids, q_raw, k, slack)
-            held = ~np.isneginf(best)
-            out.append(pd.DataFrame({"query_id": np.repeat(q_ids, held.sum(1)), "vec_id": who[held], "score": best[held]}))
-        return pd.concat(out)
-
-    found = data.groupBy("shard").cogroup(ask.groupBy("shard")).applyInPandas(run, FOUND)
+        q_ids = right["id"].to_numpy()
+        best, who = search(tree, unit, ids, raw, norms, q_ids, stacked(right), k, slack)
+        held = ~np.isneginf(best)
+        return pd.DataFrame({"query_id": np.repeat(q_ids, held.sum(1)), "vec_id": who[held], "score": best[held]})
+
+    found = data.groupBy("shard", "block").cogroup(ask.groupBy("shard", "block")).applyInPandas(run, FOUND)
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
