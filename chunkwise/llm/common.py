@@ -54,6 +54,17 @@ def dropping_shuffles(spark: SparkSession) -> Iterator[None]:
         spark.conf.set(name, before)
 
 
+def numbered(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """df under numbered column names, which no helper column can clash with, and the number of each name."""
+    names = {c: f"__c{i}" for i, c in enumerate(df.columns)}
+    return df.toDF(*names.values()), names
+
+
+def renamed(names: dict[str, str], but: tuple[str, ...] = ()) -> list[Column]:
+    """The numbered columns under their own names again, except those listed."""
+    return [F.col(v).alias(c) for c, v in names.items() if c not in but]
+
+
 def ascii_lower(text: Column) -> Column:
     return F.translate(text, UPPER, LOWER)
 

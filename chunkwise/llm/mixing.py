@@ -13,7 +13,8 @@ to ``BROADCAST_SOURCES`` sources and by a shuffle beyond. Texts are never shuffl
 
 Cases: a null source is a source of its own; null and blank texts have no tokens, and are taken in
 passes like any other row; equal rows share their place and are taken together; sources without
-tokens keep one pass; an empty table gives an empty result; clashing columns pass through.
+tokens keep one pass; an empty table gives an empty result; other columns pass through whatever their
+names, but columns of the names a mix adds (``mix_pass``, ``mix_turn``, ``mix_place``) give way to them.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, numbered, renamed
 
 BROADCAST_SOURCES = 50_000
 BLOCK_BITS = 12
@@ -122,6 +123,8 @@ def plan(docs: DataFrame, target: MixTarget | None = None, source: str = "source
 def mix(docs: DataFrame, target: MixTarget | None = None, source: str = "source", key: str = "doc_id", text: str = "text") -> DataFrame:
     """docs repeated to the target weights, with mix_pass (from 0), mix_turn and mix_place: ordering by these three gives each source's block permutations."""
     target = target or MixTarget()
+    docs, names = numbered(docs)
+    source, key, text = names[source], names[key], names[text]
     plans = plan(docs, target, source, key, text).select(F.col("source").alias("__s"), "passes", "end_turn", "end_block", "end_place")
     place = F.xxhash64(F.lit(target.seed), F.col(key), F.col(source))
     block = F.shiftrightunsigned(place, 64 - BLOCK_BITS).cast("int")
@@ -131,4 +134,4 @@ def mix(docs: DataFrame, target: MixTarget | None = None, source: str = "source"
     copies = F.col("passes") + F.when(in_last, 1).otherwise(0)
     out = rows.withColumn("__copies", copies).where("__copies > 0").withColumn("mix_pass", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__copies") - 1)))
     out = out.withColumn("mix_turn", _turn(F.col("__block"), F.col("mix_pass"), target.seed)).withColumn("mix_place", F.col("__place"))
-    return out.select(*[F.col(c) for c in docs.columns], "mix_pass", "mix_turn", "mix_place")
+    return out.select(*renamed(names, ("mix_pass", "mix_turn", "mix_place")), "mix_pass", "mix_turn", "mix_place")

@@ -11,7 +11,9 @@ grid, whose sizes are parameters. Scoring is one narrow pass that carries all co
 
 Cases: null and empty texts get the statistics of an empty text and a score; labels that are null or
 not 0/1 and rows without a partner are left out of the fit; repeated rows count as often as they
-occur; with no usable label every score is the neutral 0.5; with one class the score is its rate.
+occur; with no usable label every score is the neutral 0.5; with one class the score is its rate;
+an empty table gives an empty result; other columns pass through, a column of the score's name gives
+way to it.
 """
 
 from __future__ import annotations
@@ -25,7 +27,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, fold
+from .common import cut, fold, numbered, renamed
 
 #: Byte groups whose shares of the text are statistics.
 BYTE_GROUPS = ("aeiou", "bcdfghjklmnpqrstvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789", " \t\r\x0b\x0c", "\n", ".", ",;:", "!", "?", "|", "#*&%$@^~`", "()[]{}<>", "\"'", "-_+=/\\")
@@ -185,5 +187,5 @@ def score(docs: DataFrame, model: QualityModel, text: str = "text", column: str
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, key: str = "doc_id", text: str = "text", **settings) -> DataFrame:
     """Documents whose score reaches the threshold, with the columns of docs."""
     model = fit(docs, labels, fold(F.col("__key"), 5) != 0, key, text, **settings)
-    scored = score(docs, model, text, "__score")
-    return scored.where(F.col("__score") >= threshold).select(*docs.columns)
+    rows, names = numbered(docs)
+    return score(rows, model, names[text], "__score").where(F.col("__score") >= threshold).select(*renamed(names))

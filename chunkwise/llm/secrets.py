@@ -9,8 +9,8 @@ Training reads at most ``MAX_FINDINGS`` labelled findings (a documented bound) o
 
 Cases: null and empty texts have no candidate and stay as they are; a candidate's offsets count code
 points from zero; overlapping runs do not occur; repeated rows give the same findings each; an empty
-table gives an empty result; other columns pass through, clashing names included (helper columns
-start with two underscores and are dropped).
+table gives an empty result; other columns pass through whatever their names, but columns of the
+names a scan adds (``__pieces``, ``__found``) give way to them.
 """
 
 from __future__ import annotations
@@ -22,6 +22,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import numbered, renamed
+
 #: What a candidate looks like, and the words that name credentials.
 CANDIDATE = r"[A-Za-z0-9+/_\-]{16,}(?:\.[A-Za-z0-9+/_\-]{8,})*={0,2}"
 CREDENTIAL_WORDS = r"(?i)(token|secret|passw|pwd|api[_\- ]?key|apikey|access[_\- ]?key|private|credential|bearer|auth|client[_\- ]?id)"
@@ -149,9 +151,10 @@ def forest_vote(forest: list, features: list[float]) -> float:
 
 def scan(docs: DataFrame, forest: list, text: str = "text", threshold: float = 0.5) -> DataFrame:
     """docs with __pieces (texts between candidates) and __found (value, start, vote, is_secret) arrays."""
-    whole = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    rows, names = numbered(docs)
+    whole = F.coalesce(F.col(names[text]).cast("string"), F.lit(""))
     pattern = F.lit(CANDIDATE)
-    out = docs.withColumn("__values", F.regexp_extract_all(whole, pattern, F.lit(0)))
+    out = rows.withColumn("__values", F.regexp_extract_all(whole, pattern, F.lit(0)))
     out = out.withColumn("__pieces", F.when(F.size("__values") > 0, F.split(whole, CANDIDATE, -1)).otherwise(F.array(whole)))
     raw = F.transform(F.col("__values"), lambda v, i: F.struct(v.alias("value"), F.right(F.element_at(F.col("__pieces"), i + 1), F.lit(CONTEXT_BEFORE)).alias("before"), F.left(F.element_at(F.col("__pieces"), i + 2), F.lit(CONTEXT_AFTER)).alias("after"), i.alias("i")))
     out = out.withColumn("__raw", raw)
@@ -160,7 +163,7 @@ def scan(docs: DataFrame, forest: list, text: str = "text", threshold: float = 0
     out = out.withColumn("__voted", F.expr(f"transform(__described, c -> named_struct('value', c.value, 'i', c.i, 'vote', {forest_sql(forest, [f'c.{n}' for n in FEATURES])}))"))
     starts = "aggregate(slice(__pieces, 1, c.i + 1), 0L, (a, p) -> a + char_length(p)) + aggregate(slice(__values, 1, c.i), 0L, (a, v) -> a + char_length(v))"
     found = f"transform(__voted, c -> named_struct('value', c.value, 'start', case when c.vote >= {threshold}D then {starts} end, 'vote', c.vote, 'is_secret', c.vote >= {threshold}D))"
-    return out.withColumn("__found", F.expr(found)).drop("__values", "__raw", "__described", "__voted")
+    return out.withColumn("__found", F.expr(found)).select(*renamed(names, ("__pieces", "__found")), "__pieces", "__found")
 
 
 def masked(replacement: str = "[SECRET]") -> Column:
@@ -172,6 +175,9 @@ def masked(replacement: str = "[SECRET]") -> Column:
 def redact(docs: DataFrame, forest: list, text: str = "text", chars: str = "n_chars", replacement: str = "[SECRET]", threshold: float = 0.5) -> DataFrame:
     """docs with secrets masked in the text column; chars, where present, follows changed texts."""
     changed = F.exists("__found", lambda c: c.is_secret)
-    out = scan(docs, forest, text, threshold).withColumn("__new", F.when(changed, masked(replacement)))
-    columns = [F.coalesce(F.col("__new"), F.col(c)).alias(c) if c == text else F.when(F.col("__new").isNotNull(), F.char_length("__new").cast(docs.schema[c].dataType)).otherwise(F.col(c)).alias(c) if c == chars else F.col(c) for c in docs.columns]
-    return out.select(*columns)
+    rows, names = numbered(docs)
+    out = scan(rows, forest, names[text], threshold).withColumn("__new", F.when(changed, masked(replacement)))
+    updated = {text: F.coalesce(F.col("__new"), F.col(names[text]))}
+    if chars in names:
+        updated[chars] = F.when(F.col("__new").isNotNull(), F.char_length("__new").cast(docs.schema[chars].dataType)).otherwise(F.col(names[chars]))
+    return out.select(*[updated.get(c, F.col(v)).alias(c) for c, v in names.items()])

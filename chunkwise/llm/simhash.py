@@ -16,7 +16,8 @@ they share such a value) and holds at most 64 rows a key.
 Cases: null and blank texts have fingerprint zero and link like any other; fewer words than a
 shingle make one shingle of all of them; an empty table gives an empty result; repeated rows all
 come back with the same component; a null doc_id takes part but never names a component unless the
-whole component has none; other columns are ignored.
+whole component has none; other columns are ignored, or kept as they are where documents come back,
+whatever their names.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, components, cut
+from .common import LOWER_BYTES, components, cut, numbered, renamed
 
 FINGERPRINT_BITS = 64
 LINK_BITS = 2
@@ -131,8 +132,10 @@ def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text",
     Rows that repeat a key with the same text come back once. Rows without a key cannot be named by
     a group; of those, one per distinct text stays.
     """
-    groups = near_duplicates(docs.where(F.col(key).isNotNull()), key, text, **settings)
+    rows, names = numbered(docs)
+    key, text = names[key], names[text]
+    groups = near_duplicates(rows.where(F.col(key).isNotNull()), key, text, **settings)
     kept = groups.where(F.col(key) == F.col("component_id")).select(key).distinct()
-    named = docs.join(kept, key, "left_semi").withColumn("__text_hash", F.xxhash64(text)).dropDuplicates([key, "__text_hash"])
-    nameless = docs.where(F.col(key).isNull()).dropDuplicates([text])
-    return named.select(*docs.columns).unionByName(nameless)
+    named = rows.join(kept, key, "left_semi").withColumn("__text_hash", F.xxhash64(text)).dropDuplicates([key, "__text_hash"])
+    nameless = rows.where(F.col(key).isNull()).dropDuplicates([text])
+    return named.drop("__text_hash").unionByName(nameless).select(*renamed(names))

@@ -187,7 +187,7 @@ def test_vantage_point_exact(spark):
     data[5], data[6] = data[4], 0
     rows = [(i, [float(x) for x in v]) for i, v in enumerate(data)] + [(900, None), (901, [float("nan")] * 8), (902, [1.0])]
     frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
-    got = vptree.nearest(frame, F.col("id") % 50 == 0, shard_rows=250).collect()
+    got = vptree.nearest(frame, F.col("id") % 50 == 0, shard_rows=250, query_block=4).collect()
     d = data.astype("float64")
     unit = d / np.maximum(np.linalg.norm(d, axis=1), 1e-12)[:, None]
     for q in range(0, 700, 50):
@@ -222,3 +222,49 @@ def test_pipeline_keeps_clean_documents(spark):
     out = corpus_pipeline.run(spark, "/root/testdata/sf0.01")
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     assert len(corpus_pipeline.STAGES) == 5 and out.join(labels.where("quality = 0"), "doc_id").count() == 0 and out.count() > 700
+
+
+HELPERS = "passes end_turn end_place __place __block __s __c0 __c1 mix_pass mix_turn mix_place fp root node __text __key __text_hash __h term_hash member k h t block part kind score __score quality_score stats y __values __pieces __found __new __raw payload".split()
+
+
+def clashing(frame, but=()):
+    return frame.select("*", *[F.lit(f"x{n}").alias(n) for n in HELPERS if n not in but])
+
+
+def ordered(frame, columns):
+    return sorted((tuple(r[c] for c in columns) for r in frame.collect()), key=repr)
+
+
+@pytest.mark.parametrize(
+    "work,own",
+    [
+        (lambda d: simhash.near_duplicates(d), ()),
+        (lambda d: simhash.keep_one_per_group(d), ()),
+        (lambda d: imatch.fingerprints(d, least_docs=1, most_share=1.0), ()),
+        (lambda d: secrets.redact(d, [1.0]), ()),
+        (lambda d: mixing.mix(d), ("mix_pass", "mix_turn", "mix_place")),
+        (lambda d: quality.score(d, quality.fit(d.limit(0), d.sparkSession.createDataFrame([(1, 1)], "doc_id long, quality int"))), ("quality_score",)),
+        (lambda d: quality.keep_good(d, d.sparkSession.createDataFrame([(3, 1), (4, 0), (5, None), (None, 1)], "doc_id long, quality int")), ()),
+        (lambda d: katz.score(d, F.col("doc_id") % 7 == 2), ()),
+    ],
+)
+def test_clashing_names_change_nothing(spark, work, own):
+    """Extra columns named like helpers, null keys and sources, and repeated rows: same rows, extras as they were."""
+    rows = docs(spark).drop("__extra")
+    rows = rows.unionByName(rows).unionByName(spark.createDataFrame([(None, None, None, None, None), (None, "a b", None, None, None)], rows.schema))
+    plain, extra = work(rows), work(clashing(rows))
+    assert ordered(plain, plain.columns) == ordered(extra, plain.columns)
+    assert work(clashing(rows).limit(0)).count() == 0
+    if set(HELPERS) <= set(extra.columns):
+        kept = [n for n in HELPERS if n not in own]
+        assert set(ordered(extra.select(*kept), kept)) == {tuple(f"x{n}" for n in kept)}
+
+
+def test_archives_and_trees_beside_clashing_names(spark, tmp_path):
+    pages = spark.createDataFrame([(1, "u", "z" * 1200), (2, None, "z" * 1200), (None, "u", None), (3, "u\r\nX: y", "")], "page_id long, url string, html string")
+    warc.write_archives(clashing(pages), str(tmp_path / "w"))
+    got = warc.digest_table(warc.reassemble(warc.read_records(spark, str(tmp_path / "w")))).collect()
+    assert sorted((r["page_id"] or 0, r["payload_bytes"], r["record_type"]) for r in got) == [(0, 0, "response"), (1, 1200, "revisit"), (2, 1200, "response"), (3, 0, "response")]
+    turns = spark.createDataFrame([(1, 1, "user", "a"), (1, None, None, None), (None, 2, "assistant", "q"), (1, 1, "user", "a")], "conv_id long, turn long, role string, text string")
+    got = chat.conversations(chat.linear_messages(clashing(turns))).select("tree", F.size(chat.read_back(F.col("formatted"))).alias("n")).collect()
+    assert sorted((r["tree"] or 0, r["n"]) for r in got) == [(0, 1), (1, 3)]
