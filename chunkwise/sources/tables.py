@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from ..session import small
+from ..session import BROADCAST_BYTES, estimated_bytes
 
 #: Columns that each table must have, with Spark's type names.
 SCHEMAS = {
@@ -24,14 +25,23 @@ class SchemaDrift(ValueError):
     """A table lacks a declared column or holds it in another type."""
 
 
+#: (application, path) -> schema found by the first read; later reads spare the footer job.
+_found: dict[tuple[str, str], StructType] = {}
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A given table; its schema is read and checked once an application, and enforced by the reader afterwards."""
+    place = spark.sparkContext.applicationId, f"{sf_dir}/{name}.parquet"
+    if place in _found:
+        return spark.read.schema(_found[place]).parquet(place[1])
+    df = spark.read.parquet(place[1])
     if name in SCHEMAS:
         have = dict(df.dtypes)
         for column in SCHEMAS[name].split(", "):
             c, kind = column.split(" ")
             if have.get(c) != kind:
                 raise SchemaDrift(f"{name}.{c}: {have.get(c)} instead of {kind}")
+    _found[place] = df.schema
     return df
 
 
@@ -42,7 +52,7 @@ def lineorder(spark: SparkSession, sf_dir: str) -> DataFrame:
     money = "decimal(12,2)"
     return joined.select(
         F.col("l_orderkey").alias("lo_orderkey"), F.col("l_linenumber").alias("lo_linenumber"), F.col("o_custkey").alias("lo_custkey"), F.col("l_partkey").alias("lo_partkey"), F.col("l_suppkey").alias("lo_suppkey"),
-        F.col("o_orderdate").cast("date").alias("lo_orderdate"), F.date_format("o_orderdate", "yyyyMMdd").cast("int").alias("lo_datekey"), F.col("o_orderpriority").alias("lo_orderpriority"),
+        F.col("o_orderdate").cast("date").alias("lo_orderdate"), (F.year("o_orderdate") * 10000 + F.month("o_orderdate") * 100 + F.dayofmonth("o_orderdate")).alias("lo_datekey"), F.col("o_orderpriority").alias("lo_orderpriority"),
         F.col("l_quantity").cast(money).alias("lo_quantity"), F.col("l_extendedprice").cast(money).alias("lo_extendedprice"), F.col("o_totalprice").cast(money).alias("lo_ordtotalprice"), F.col("l_discount").cast("decimal(4,2)").alias("lo_discount"), F.col("l_tax").cast("decimal(4,2)").alias("lo_tax"),
         (F.col("l_extendedprice").cast(money) * (F.lit(1) - F.col("l_discount").cast("decimal(4,2)"))).alias("lo_revenue"), F.col("l_shipdate").cast("date").alias("lo_shipdate"), F.col("l_returnflag").alias("lo_returnflag"),
     )
@@ -76,12 +86,29 @@ def dimension(spark: SparkSession, sf_dir: str, prefix: str) -> DataFrame:
     return {"d": lambda: date_dim(spark), "p": lambda: part_dim(spark, sf_dir), "s": lambda: places(spark, sf_dir, "supplier", "s"), "c": lambda: places(spark, sf_dir, "customer", "c")}[prefix]()
 
 
+#: Dimension prefix -> table with one row per row of the dimension.
+BASES = {"p": "part", "s": "supplier", "c": "customer"}
+#: How much larger than its columnar file a dimension may be in memory.
+EXPANSION = 4
+
+
+def replicated(spark: SparkSession, sf_dir: str, prefix: str) -> DataFrame:
+    """A dimension with a broadcast hint where its base table is small enough.
+
+    The base table bounds it: joins with nation and region keep its rows, while Catalyst's estimate of
+    the joined frame multiplies their sizes. The calendar has a fixed number of rows.
+    """
+    dim = dimension(spark, sf_dir, prefix)
+    fits = prefix not in BASES or EXPANSION * estimated_bytes(table(spark, sf_dir, BASES[prefix])) <= BROADCAST_BYTES
+    return F.broadcast(dim) if fits else dim
+
+
 def star(spark: SparkSession, sf_dir: str, prefixes: str, fact: DataFrame | None = None) -> DataFrame:
     """The fact joined with the dimensions named by prefix; small dimensions are replicated by broadcast."""
     out = lineorder(spark, sf_dir) if fact is None else fact
     for p in prefixes:
         a, b = EDGES[p]
-        out = out.join(small(dimension(spark, sf_dir, p)), F.col(a) == F.col(b))
+        out = out.join(replicated(spark, sf_dir, p), F.col(a) == F.col(b))
     return out
 
 
