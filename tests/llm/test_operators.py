@@ -268,3 +268,16 @@ def test_archives_and_trees_beside_clashing_names(spark, tmp_path):
     turns = spark.createDataFrame([(1, 1, "user", "a"), (1, None, None, None), (None, 2, "assistant", "q"), (1, 1, "user", "a")], "conv_id long, turn long, role string, text string")
     got = chat.conversations(chat.linear_messages(clashing(turns))).select("tree", F.size(chat.read_back(F.col("formatted"))).alias("n")).collect()
     assert sorted((r["tree"] or 0, r["n"]) for r in got) == [(0, 1), (1, 3)]
+
+
+def test_neighbours_rank_as_sql_does(spark):
+    import duckdb
+
+    from chunkwise.llm.queries import OP10_SQL, op10_vantage_point
+
+    folder = "/root/testdata/sf0.01"
+    db = duckdb.connect()
+    db.execute(f"create view embeddings as select * from '{folder}/embeddings.parquet'")
+    want = {(q, r): (v, s) for q, r, v, s in db.execute(OP10_SQL).fetchall()}
+    got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in op10_vantage_point(spark, folder).collect()}
+    assert got.keys() == want.keys() and all(got[k][0] == want[k][0] and got[k][1] == pytest.approx(want[k][1], abs=1e-9) for k in want)
