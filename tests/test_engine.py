@@ -84,3 +84,11 @@ def test_ring_bound_and_unavailability():
     dead = [float("inf"), 1.0, 1.0, 1.0]
     assert schedulers.simulate(4, 300, 1, dead, schedulers.make("lqf")).makespan >= 400
     assert schedulers.simulate(4, 10, 0, dead, schedulers.make("lqf")).unavailable == 1
+
+
+def test_overhead_sweep_runs_every_chunk(spark, sf):
+    from chunkwise.plans.sweep import overhead_sweep
+
+    rows = overhead_sweep(spark, sf, SSB["ssb_1_1"], (1, 3), RunParams(n=2, k=1)).collect()
+    assert [(r["m"], r["chunks"]) for r in rows] == [(1, 2), (3, 6)]
+    assert all(r["in_engine"] > 0 and r["beside"] >= 0 and 2 * r["seconds"] == pytest.approx(r["chunks"] * (r["in_engine"] + r["beside"])) for r in rows)
