@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import threading
 import time
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -41,10 +42,10 @@ class Ledger:
     SCHEMA = "part_id int, chunk_id int, attempt int, worker int, started double, finished double, folder string"
 
     def commit(self, spark: SparkSession, chunks: list[tuple[int, int]], attempt: int, worker: int, started: float, folder: str) -> None:
-        """Append commit records; the write is the commit point."""
+        """Add commit records in a folder of their own, so that workers commit side by side; the write is the commit point."""
         rows = [(p, c, attempt, worker, started, time.time(), folder) for p, c in chunks]
+        spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.parquet(f"{self.path}/ledger/{uuid.uuid4().hex}")
         with self.lock:
-            spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.mode("append").parquet(f"{self.path}/ledger")
             self.rows += rows
 
 
@@ -53,7 +54,7 @@ def committed(spark: SparkSession, path: str) -> DataFrame:
     from pyspark.errors import AnalysisException
 
     try:
-        rows = spark.read.schema(Ledger.SCHEMA).parquet(f"{path}/ledger")
+        rows = spark.read.schema(Ledger.SCHEMA).option("recursiveFileLookup", "true").parquet(f"{path}/ledger")
     except AnalysisException:
         rows = spark.createDataFrame([], Ledger.SCHEMA)
     return winners(rows, "finished")

@@ -19,7 +19,8 @@ def overhead_sweep(spark: SparkSession, sf_dir: str, q: StarQuery, chunk_counts:
     """One row per chunk count: chunks run, wall seconds, and per chunk the seconds in the engine and the workers' seconds beside it.
 
     Every chunk is a subquery of its own, run by logical workers. Loading is not timed. The time in the
-    engine is the ledger's, from a subquery's start to its commit; beside it lie dispatch, waiting and the merge.
+    engine is the ledger's, from a subquery's start until its results are written; beside it lie dispatch,
+    commits, waiting and the merge.
     """
     run, out = run or RunParams(), []
     for m in chunk_counts:
