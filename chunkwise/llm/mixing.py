@@ -1,8 +1,10 @@
 """Temperature mixing of sources to target weights.
 
-Source weights are token shares raised to an exponent between 0 and 1 and normalised. The exponent is
-found by bisection: the largest-spread (smallest) exponent whose source distribution reaches a target
-entropy, and which repeats no source more often than a limit. Weights become token budgets; each
+Source weights are token shares raised to an exponent and normalised. The exponent is found by
+bisection: the one whose source distribution has the target entropy. By default that closes half of
+the gap between the natural entropy and the largest; an exponent below one flattens, one above
+sharpens. Where meeting it would repeat a source more often than a limit, the exponent stops at the
+limit; with one source, or sources of equal size, no exponent changes anything. Weights become token budgets; each
 source realises its budget as whole passes plus part of one more. A pass is a permutation of the
 source's blocks, and of the rows within a block, both by seeded hashes; the last pass ends at the
 first row, in that order, with which the budget is met.
@@ -20,8 +22,10 @@ names, but columns of the names a mix adds (``mix_pass``, ``mix_turn``, ``mix_pl
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -33,40 +37,86 @@ BLOCK_BITS = 12
 
 @dataclass(frozen=True)
 class MixTarget:
-    """Aim of a mix. entropy_share: of the largest possible entropy; None: as flat as repetition allows."""
+    """Aim of a mix: the entropy of the weights over sources with tokens.
 
-    entropy_share: float | None = 0.9
+    entropy_share: a share of the largest possible entropy. Otherwise gap_share: so much of the gap
+    between the natural entropy and the largest one is closed, which some exponent meets on any
+    corpus. Neither: as flat as repetition allows.
+    """
+
+    entropy_share: float | None = None
+    gap_share: float | None = 0.5
     max_repeats: float = 2.0
     budget_share: float = 1.0
     seed: int = 17
 
 
-def exponent_for(tokens: list[float], target: MixTarget) -> float:
-    """The smallest exponent in [0, 1] that is no flatter than asked and repeats no source beyond the limit."""
-    live = [t for t in tokens if t > 0]
-    if len(live) < 2:
-        return 1.0
-    total = sum(live)
-    logs = [math.log(t / total) for t in live]
+@dataclass(frozen=True)
+class Shares:
+    """Natural shares of the sources with tokens; sums(a) gives the sums of share**a and of share**a * log(share)."""
+
+    live: int
+    least: float
+    most: float
+    sums: Callable[[float], tuple[float, float]]
+
+
+def shares_of(sizes: list[tuple[int, int]]) -> Shares:
+    """From (tokens, number of sources of that size)."""
+    tokens, n = np.array(sizes, dtype=float).reshape(-1, 2)[np.array([t > 0 for t, _ in sizes], dtype=bool)].T
+    share = tokens / max((tokens * n).sum(), 1.0)
+    logs = np.log(share)
+
+    def sums(a: float) -> tuple[float, float]:
+        raised = n * np.exp(a * logs)
+        return float(raised.sum()), float((raised * logs).sum())
 
-    def weights(a: float) -> list[float]:
-        raw = [math.exp(a * x) for x in logs]
-        return [r / sum(raw) for r in raw]
+    return Shares(int(n.sum()), share.min(initial=1.0), share.max(initial=0.0), sums)
+
+
+def exponent_of(shares: Shares, target: MixTarget) -> float:
+    """The exponent that meets the target's entropy, or the last one towards it that repeats no source beyond the limit.
+
+    Below one where the corpus is more uneven than asked, above one where it is more even. Sources of
+    equal size have one entropy at every exponent and keep it.
+    """
+    if shares.live < 2 or shares.most - shares.least <= 1e-15:
+        return 1.0
+    least, most = math.log(shares.least), math.log(shares.most)
+
+    def measured(a: float) -> tuple[float, float]:
+        """Entropy, and the most any source is repeated: the smallest one below an exponent of one, the largest above."""
+        total, logged = shares.sums(a)
+        repeats = target.budget_share * math.exp((a - 1) * (least if a < 1 else most)) / total
+        return math.log(total) - a * logged / total, repeats
+
+    natural, largest = measured(1.0)[0], math.log(shares.live)
+    wanted = largest
+    if target.entropy_share is not None:
+        wanted = target.entropy_share * largest
+    elif target.gap_share is not None:
+        wanted = natural + target.gap_share * (largest - natural)
+    limit = max(target.max_repeats, target.budget_share) + 1e-12
 
     def allowed(a: float) -> bool:
-        w = weights(a)
-        repeats = max(target.budget_share * total * x / t for x, t in zip(w, live, strict=True))
-        entropy = -sum(x * math.log(x) for x in w if x > 0)
-        flat = math.inf if target.entropy_share is None else target.entropy_share * math.log(len(live))
-        return repeats <= max(target.max_repeats, target.budget_share) + 1e-12 and entropy <= flat + 1e-12
-
-    if not allowed(1.0) or allowed(0.0):
-        return 0.0 if allowed(0.0) else 1.0
-    low, high = 0.0, 1.0
+        entropy, repeats = measured(a)
+        return repeats <= limit and (entropy <= wanted + 1e-12 if natural <= wanted else entropy >= wanted - 1e-12)
+
+    good, bad = 1.0, 0.0
+    if natural > wanted:
+        bad = 2.0
+        while bad < 1024 and allowed(bad):
+            good, bad = bad, 2 * bad
+    if allowed(bad):
+        return bad
     for _ in range(60):
-        mid = (low + high) / 2
-        low, high = (low, mid) if allowed(mid) else (mid, high)
-    return high
+        mid = (good + bad) / 2
+        good, bad = (mid, bad) if allowed(mid) else (good, mid)
+    return good
+
+
+def exponent_for(tokens: list[int], target: MixTarget) -> float:
+    return exponent_of(shares_of([(t, 1) for t in tokens]), target)
 
 
 def token_count(text: Column) -> Column:
@@ -97,9 +147,10 @@ def plan(docs: DataFrame, target: MixTarget | None = None, source: str = "source
     if (found := totals.count()) > BROADCAST_SOURCES:  # shares of very many sources: group equal sizes to a bounded grid
         listed = totals.groupBy(F.exp(F.round(F.log(F.greatest("tokens", F.lit(1))), 3)).alias("tokens")).agg(F.count("*").alias("n"))
     sizes = [(float(r["tokens"]), r["n"]) for r in listed.collect()]
-    exponent = exponent_for([t for t, n in sizes for _ in range(n)], target) if found else 1.0
+    shares = shares_of(sizes)
     whole = sum(t * n for t, n in sizes) or 1.0
-    raw_total = sum(n * (t / whole) ** exponent for t, n in sizes if t > 0) or 1.0
+    exponent = exponent_of(shares, target)
+    raw_total = shares.sums(exponent)[0] or 1.0
     weight = F.when(F.col("tokens") > 0, F.pow(F.col("tokens") / F.lit(whole), F.lit(exponent)) / F.lit(raw_total)).otherwise(0.0)
     budgets = totals.withColumn("exponent", F.lit(exponent)).withColumn("weight", weight)
     budgets = budgets.withColumn("budget", F.floor(F.col("weight") * F.lit(target.budget_share * whole) + 1e-6))
