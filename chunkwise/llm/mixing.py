@@ -10,7 +10,8 @@ source's blocks, and of the rows within a block, both by seeded hashes; the last
 first row, in that order, with which the budget is met.
 
 Scale: token counts are summed per (source, block) with map-side combining; only blocks in which a
-source's last pass ends are ordered row by row. Each source's plan is one row, joined by broadcast up
+source's last pass ends are ordered row by row. The sums of a bisection step are taken over the exact
+sizes, on the driver or, beyond ``BROADCAST_SOURCES`` sources, by an aggregation. Each source's plan is one row, joined by broadcast up
 to ``BROADCAST_SOURCES`` sources and by a shuffle beyond. Texts are never shuffled.
 
 Cases: a null source is a source of its own; null and blank texts have no tokens, and are taken in
@@ -74,6 +75,19 @@ def shares_of(sizes: list[tuple[int, int]]) -> Shares:
     return Shares(int(n.sum()), share.min(initial=1.0), share.max(initial=0.0), sums)
 
 
+def shares_in(listed: DataFrame) -> Shares:
+    """The same from a table (tokens, n), each pair of sums by one aggregation."""
+    listed = listed.where("tokens > 0")
+    live, whole, least, most = listed.agg(F.sum("n"), F.sum(F.col("tokens") * F.col("n")), F.min("tokens"), F.max("tokens")).first()
+    log = F.log(F.col("tokens") / F.lit(float(whole or 1)))
+
+    def sums(a: float) -> tuple[float, float]:
+        raised = F.col("n") * F.exp(F.lit(a) * log)
+        return tuple(x or 0.0 for x in listed.agg(F.sum(raised), F.sum(raised * log)).first())
+
+    return Shares(live or 0, (least or 0) / (whole or 1), (most or 0) / (whole or 1), sums)
+
+
 def exponent_of(shares: Shares, target: MixTarget) -> float:
     """The exponent that meets the target's entropy, or the last one towards it that repeats no source beyond the limit.
 
@@ -143,12 +157,13 @@ def plan(docs: DataFrame, target: MixTarget | None = None, source: str = "source
     blocks = placed.groupBy("source", "__block").agg(F.sum("__tokens").alias("tokens"))
     blocks = cut(blocks)
     totals = cut(blocks.groupBy("source").agg(F.sum("tokens").alias("tokens")))
+    found = totals.count()
     listed = totals.groupBy("tokens").agg(F.count("*").alias("n"))
-    if (found := totals.count()) > BROADCAST_SOURCES:  # shares of very many sources: group equal sizes to a bounded grid
-        listed = totals.groupBy(F.exp(F.round(F.log(F.greatest("tokens", F.lit(1))), 3)).alias("tokens")).agg(F.count("*").alias("n"))
-    sizes = [(float(r["tokens"]), r["n"]) for r in listed.collect()]
-    shares = shares_of(sizes)
-    whole = sum(t * n for t, n in sizes) or 1.0
+    if found <= BROADCAST_SOURCES:
+        shares = shares_of([(r["tokens"], r["n"]) for r in listed.collect()])
+    else:
+        shares = shares_in(cut(listed))
+    whole = float(totals.agg(F.sum("tokens")).first()[0] or 1)
     exponent = exponent_of(shares, target)
     raw_total = shares.sums(exponent)[0] or 1.0
     weight = F.when(F.col("tokens") > 0, F.pow(F.col("tokens") / F.lit(whole), F.lit(exponent)) / F.lit(raw_total)).otherwise(0.0)
