@@ -126,15 +126,23 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     return marked.join(named, "fp").select(F.col(key), F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text", **settings: int) -> DataFrame:
+def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float | None = None, **settings: int) -> DataFrame:
     """The document of each group with the smallest key, once, with the columns of docs.
 
+    Groups are those of near fingerprints, or with a similarity those of ``nearcopies``.
+
     Rows that repeat a key with the same text come back once. Rows without a key cannot be named by
     a group; of those, one per distinct text stays.
     """
     rows, names = numbered(docs)
     key, text = names[key], names[text]
-    groups = near_duplicates(rows.where(F.col(key).isNotNull()), key, text, **settings)
+    keyed = rows.where(F.col(key).isNotNull())
+    if similarity is None:
+        groups = near_duplicates(keyed, key, text, **settings)
+    else:
+        from . import nearcopies
+
+        groups = nearcopies.groups(keyed, key, text, similarity=similarity, **settings)
     kept = groups.where(F.col(key) == F.col("component_id")).select(key).distinct()
     named = rows.join(kept, key, "left_semi").withColumn("__text_hash", F.xxhash64(text)).dropDuplicates([key, "__text_hash"])
     nameless = rows.where(F.col(key).isNull()).dropDuplicates([text])
