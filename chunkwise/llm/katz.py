@@ -1,11 +1,11 @@
 """Katz backoff language model of order two, trained and applied in packed blocks.
 
-Training counts use Good-Turing discounts up to ``top`` occurrences; bigrams seen once are given
-back to the lower order (a cut-off of two). Backoff weights are normalised exactly: for every
+Training counts use Good-Turing discounts up to ``top`` occurrences; bigrams seen fewer than
+``least`` times are given back to the lower order (the query keeps all, with ``least`` one). Backoff weights are normalised exactly: for every
 context the kept bigrams' probabilities and the weighted lower-order rest sum to one, and the lower
 order sums to one over the training vocabulary, the end mark and one unknown word.
 
-    p(w | c) = d(r) r / (N(c) + z(c))   if the bigram is kept (r >= 2 training counts)
+    p(w | c) = d(r) r / (N(c) + z(c))   if the bigram is kept (r >= least training counts)
              = a(c) p(w)                otherwise, a(c) = (1 - sum kept p(w | c)) / (1 - sum kept p(w))
     p(w)     = d1(r) r / T              for known words; the rest of the mass is the unknown word's
 
@@ -277,7 +277,7 @@ def requests(packed: DataFrame, parts: int, heavy: np.ndarray) -> DataFrame:
     return packed.mapInPandas(run, SENT)
 
 
-def answers(sent: DataFrame, top: int) -> DataFrame:
+def answers(sent: DataFrame, top: int, least: int) -> DataFrame:
     """Total counts, in each block's order; for bigrams doubled, plus one for the block that speaks for the bigram, zero below the cut-off.
 
     Rows of block -1 hold a partition's total, number of types and counts of counts, as stats.
@@ -312,7 +312,7 @@ def answers(sent: DataFrame, top: int) -> DataFrame:
             if kind == 2:
                 speaks = np.zeros(len(place), dtype=np.int64)
                 speaks[at] = 1
-                answer = np.where(answer >= KEPT, 2 * answer + speaks, 0)
+                answer = np.where(answer >= least, 2 * answer + speaks, 0)
             cuts = np.cumsum([0, *map(len, lists)])
             out += [(int(b), part, kind, _planes(answer[cuts[i] : cuts[i + 1]]), None) for i, b in enumerate(g["block"])]
         return pd.DataFrame(out, columns=["block", "part", "kind", "body", "stats"])
@@ -339,13 +339,13 @@ class Spectrum:
         return all(r == 1.0 for r in self.words.ratio[1:])
 
 
-def spectrum_of(one: list[int], two: list[int], top: int) -> Spectrum:
+def spectrum_of(one: list[int], two: list[int], top: int, least: int = KEPT) -> Spectrum:
     tokens, types, ones = one[0], one[1], one[2:]
     words = good_turing(ones, top)
     mass = sum((1 - words.ratio[r]) * r * ones[r - 1] for r in range(1, top + 1)) / tokens if tokens else 1.0
     if tokens and mass <= 0:  # no rare word: one occurrence is set aside
         words, mass = Discounts(tuple([0.0] + [1.0] * top)), 1 / (tokens + 1)
-    return Spectrum(tokens, types, words, good_turing(two, top, KEPT), mass)
+    return Spectrum(tokens, types, words, good_turing(two, top, least), mass)
 
 
 def _arranged(b: Block, group: pd.DataFrame, kind: int) -> np.ndarray:
@@ -420,7 +420,7 @@ def token_scores(packed: DataFrame, answered: DataFrame, weights: DataFrame, spe
             word_log = np.log10(spectrum.word_probability(words))
             base_log = np.log10((words + 1) / (spectrum.tokens + spectrum.types + 1))
             r = kept[place]
-            hit = r >= KEPT
+            hit = r > 0
             with np.errstate(divide="ignore", invalid="ignore"):
                 seen = np.log10(spectrum.bigrams(r) * r / (words + added)[b.context])
             each = np.where(hit, seen, np.log10(alpha)[b.context] + word_log[b.tokens])
@@ -436,17 +436,18 @@ def token_scores(packed: DataFrame, answered: DataFrame, weights: DataFrame, spe
     return packed.groupBy("block").cogroup(answered.unionByName(weights).groupBy("block")).applyInPandas(run, SCORES)
 
 
-def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text", top: int = 5, part_tokens: int = 4_000_000) -> DataFrame:
+def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text", top: int = 5, part_tokens: int = 4_000_000, least: int = KEPT) -> DataFrame:
     """Score every text by a model trained on the rows for which held is false.
 
+    Bigrams with fewer than ``least`` training counts are not kept.
     Rows: doc_id, held_out, n_tokens, n_known, train_tokens, base_score (add-one unigrams), score (log10 probability).
     """
     spark = docs.sparkSession
     with dropping_shuffles(spark):
-        return _score(docs, held, key, text, top, part_tokens)
+        return _score(docs, held, key, text, top, part_tokens, least)
 
 
-def _score(docs: DataFrame, held: Column, key: str, text: str, top: int, part_tokens: int) -> DataFrame:
+def _score(docs: DataFrame, held: Column, key: str, text: str, top: int, part_tokens: int, least: int) -> DataFrame:
     spark = docs.sparkSession
     packed = tokenised(docs, held, key, text)
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -454,11 +455,11 @@ def _score(docs: DataFrame, held: Column, key: str, text: str, top: int, part_to
     total = packed.agg(F.sum("n_tokens")).first()[0] or 0
     parts = max(width, -(-total // part_tokens))
     heavy = heavy_contexts(packed, parts, total)
-    answered = cut(answers(requests(packed, parts, heavy), top))
+    answered = cut(answers(requests(packed, parts, heavy), top, least))
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
     listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in (1, 2)}
-    spectrum = spectrum_of(listed[1], listed[2][2:], top)
+    spectrum = spectrum_of(listed[1], listed[2][2:], top, least)
     answered = answered.where("block <> -1")
     weights = cut(backoff_weights(context_sums(packed, answered, spectrum, parts, heavy)))
     return token_scores(packed, answered, weights, spectrum, parts, heavy)

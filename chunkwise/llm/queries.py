@@ -90,7 +90,7 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_katz_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return katz.score(table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 7) == 2)
+    return katz.score(table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 7) == 2, least=1)
 
 
 def op8_fourier_ridge_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,0 +1,39 @@
+import math
+from collections import Counter
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from chunkwise.llm import katz
+
+
+def test_bigrams_seen_once_keep_their_discounted_share(spark):
+    rng = np.random.default_rng(8)
+    texts = [" ".join(rng.choice(list("abcdefghijklmnop"), rng.integers(1, 12))) for _ in range(40)]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["score"] for r in katz.score(frame, F.col("doc_id") % 4 == 1, least=1).collect()}
+    split = lambda t: [*t.split(), "</s>"]
+    train = [split(t) for i, t in enumerate(texts) if i % 4 != 1]
+    one, two = Counter(w for t in train for w in t), Counter(b for t in train for b in zip(["<s>", *t[:-1]], t))
+    assert any(r == 1 for r in two.values())
+    spread = lambda c: [sum(v == r for v in c.values()) for r in range(1, 7)]
+    s = katz.spectrum_of([sum(one.values()), len(one), *spread(one)], spread(two), 5, 1)
+    d = katz.good_turing(spread(two), 5, 1)
+    assert 0 < d.ratio[1] < 1
+    p = lambda w: float(s.word_probability(np.array([one[w]]))[0])
+
+    def conditional(c, w):
+        n = len(train) if c == "<s>" else one[c]
+        seen = {x: float(d(np.array([r]))[0]) * r for (a, x), r in two.items() if a == c}
+        if not seen:
+            return p(w)
+        n += sum(seen.values()) >= n * (1 - 1e-9)
+        rest = (1 - sum(seen.values()) / n) / (1 - sum(p(x) for x in seen))
+        return seen[w] / n if w in seen else rest * p(w)
+
+    for c in ["<s>", *"abcd"]:
+        assert sum(conditional(c, w) for w in one) + conditional(c, "never seen") == pytest.approx(1)
+    for i, t in enumerate(texts):
+        w = split(t)
+        assert got[i] == pytest.approx(sum(math.log10(conditional(c, x)) for c, x in zip(["<s>", *w[:-1]], w)))
