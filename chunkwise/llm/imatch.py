@@ -4,17 +4,16 @@ The lexicon holds the terms whose document frequency lies in a band of inverse d
 The band's lower frequency is a share of all documents, so the lexicon has at most (mean distinct
 terms per document) / share terms however many documents there are; that bound is checked before it
 is broadcast. Each lexicon term belongs to some of a fixed number of random subsets, at several
-sampling rates so that short and long texts both meet informative subsets. A fingerprint is, for
-each subset, the hash of the text's distinct terms in it. The sorted term set is hashed in an
-order-free way (XOR of the terms' 64-bit hashes, then mixed): it depends on the set alone, as
-hashing the sorted terms does, but combines map-side, so only one small row per text is shuffled.
+sampling rates so that short and long texts both meet informative subsets. A text's distinct lexicon
+terms are sorted (by their 64-bit hashes), and a fingerprint is, for each subset, the hash of the
+sorted terms that belong to it.
 
 Likeness of two fingerprints: the share of equal hashes among subsets that are not empty in both,
 sparse levels first; two equal fingerprints have likeness one.
 
-Cases: null text counts as empty; texts without lexicon terms share the empty fingerprint; repeated
-rows and equal texts have equal fingerprints; an empty table gives an empty result; extra columns
-are ignored.
+Cases: null text counts as empty; texts without lexicon terms share the empty fingerprint; equal
+texts have equal fingerprints, and repeated rows all come back; very long texts are taken whole; an
+empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -52,16 +51,25 @@ def lexicon(docs: DataFrame, text: str = "text", least_share: float = 0.001, mos
     return cut(kept.select("term_hash", member.alias("member")).where("member <> 0"))
 
 
-def hashed_subsets(texts: DataFrame, known: DataFrame, keys: list[str], text: str = "text") -> DataFrame:
-    """(keys, h0..hn): per text (unique keys), the hash of its terms in each subset; 0 for an empty one."""
+def hashed_subsets(texts: DataFrame, known: DataFrame, keys: list[str], text: str = "text", carried: list[str] = ()) -> DataFrame:
+    """(keys, carried, h0..hn, copies): per text the hash of its sorted terms in each subset, 0 for an empty one.
+
+    Rows equal in their keys must hold the same text; copies says how many there are. Only hashes of
+    terms travel, and none where the texts are dealt by some of the keys already.
+    """
     known = F.broadcast(known) if known.count() <= MAX_LEXICON else known
-    exploded = texts.select(*keys, F.explode_outer(terms(F.col(text))).alias("term")).select(*keys, F.xxhash64("term").alias("term_hash"))
+    exploded = texts.select(*keys, *carried, F.posexplode_outer(terms(F.col(text))).alias("__at", "term")).select(*keys, *carried, "__at", F.xxhash64("term").alias("term_hash"))
     hit = exploded.join(known, "term_hash", "left")
-    picked = [F.bit_xor(F.when(F.getbit("member", F.lit(i)) == 1, F.col("term_hash"))) for i in range(SUBSETS)]
-    summed = hit.groupBy(*keys).agg(*[p.alias(f"h{i}") for i, p in enumerate(picked)])
-    # 32 bits of a mix of the set's hash and the subset's number; zero is kept for the empty set.
-    mixed = [F.coalesce(F.when(F.col(f"h{i}").isNotNull(), F.greatest(F.lit(1), F.xxhash64(F.lit(i), F.col(f"h{i}")).bitwiseAND(F.lit(0xFFFFFFFF)))), F.lit(0)).cast("long").alias(f"h{i}") for i in range(SUBSETS)]
-    return summed.select(*keys, *mixed)
+    mine = F.collect_set(F.when(F.col("member").isNotNull(), F.struct("term_hash", "member")))
+    summed = hit.groupBy(*keys).agg(F.sort_array(mine).alias("terms"), F.count_if(F.coalesce(F.col("__at"), F.lit(0)) == 0).alias("copies"), *[F.first(c).alias(c) for c in carried])
+
+    def of(i: int) -> Column:
+        chosen = F.filter("terms", lambda t: F.getbit(t.member, F.lit(i)) == 1)
+        # 32 bits, of which zero is kept for the empty set.
+        hashed = F.transform(F.array(F.transform(chosen, lambda t: t.term_hash)), lambda s: F.when(F.size(s) > 0, F.greatest(F.lit(1).cast("long"), F.xxhash64(F.lit(i), s).bitwiseAND(F.lit(0xFFFFFFFF)))).otherwise(F.lit(0).cast("long")))
+        return hashed[0].alias(f"h{i}")
+
+    return summed.select(*keys, *carried, *[of(i) for i in range(SUBSETS)], "copies")
 
 
 def as_string(prefix: str = "") -> Column:
@@ -74,19 +82,28 @@ def likeness(a: Column, b: Column, enough: int = 4) -> Column:
     Sparse subsets hold about one term of a text, so that their share estimates the overlap of the
     term sets; denser levels are added only until enough subsets count.
     """
-    parts = [(F.substring(a, 8 * i + 1, 8), F.substring(b, 8 * i + 1, 8)) for i in range(SUBSETS)]
-    out, used, same, at = F.when(a == b, 1.0), F.lit(0), F.lit(0), SUBSETS
-    for n in [n for _, n in LEVELS][::-1]:
-        at -= n
-        level = parts[at : at + n]
-        used = sum((F.when((x != "00000000") | (y != "00000000"), 1).otherwise(0) for x, y in level), used)
-        same = sum((F.when((x == y) & (x != "00000000"), 1).otherwise(0) for x, y in level), same)
-        out = out.when(used >= (enough if at else 1), same.cast("double") / used)
-    return out.otherwise(0.0)
+    none = F.lit("0" * 8)
+    pairs = F.transform(F.sequence(F.lit(1), F.lit(8 * SUBSETS - 7), F.lit(8)), lambda i: F.struct(F.substring(a, i, 8).alias("x"), F.substring(b, i, 8).alias("y")))
+
+    def counted(found: Column) -> Column:
+        """(used, same) of the levels from the sparsest to each."""
+        out, at = [], SUBSETS
+        for n in [n for _, n in LEVELS][::-1]:
+            at -= n
+            level = F.slice(found, at + 1, SUBSETS - at)
+            out.append(F.struct(F.size(F.filter(level, lambda p: (p.x != none) | (p.y != none))).alias("used"), F.size(F.filter(level, lambda p: (p.x == p.y) & (p.x != none))).alias("same")))
+        return F.array(*out)
+
+    def settled(levels: Column) -> Column:
+        told = F.coalesce(F.get(F.filter(levels, lambda x: x.used >= enough), F.lit(0)), F.element_at(levels, -1))
+        return F.get(F.transform(F.array(told), lambda t: F.when(t.used > 0, t.same / t.used).otherwise(0.0)), F.lit(0))
+
+    counts = F.get(F.transform(F.array(pairs), counted), F.lit(0))
+    return F.when(a == b, 1.0).otherwise(F.get(F.transform(F.array(counts), settled), F.lit(0)))
 
 
 def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", **band) -> DataFrame:
-    """(key, fingerprint) of every row; rows that repeat a key are told apart by their text."""
-    texts = docs.select(F.col(key), F.xxhash64(text).alias("__h"), F.col(text).cast("string").alias("__text"))
+    """(key, fingerprint) of every row; rows that repeat a key and a text come back as often as they occur."""
+    texts = docs.select(F.col(key), F.sha2(F.coalesce(F.col(text).cast("string"), F.lit("")).cast("binary"), 256).alias("__h"), F.col(text).cast("string").alias("__text"))
     done = hashed_subsets(texts, lexicon(docs, text, **band), [key, "__h"], "__text")
-    return done.select(key, as_string().alias("fingerprint"))
+    return done.select(key, as_string().alias("fingerprint"), "copies").select(key, "fingerprint", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select(key, "fingerprint")

@@ -26,17 +26,19 @@ def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per conversation, digests of its turns and of the text under the loss mask, read back from the formatted text.
+
+    Null roles and texts count as empty; a null identifier is one conversation; repeated turns all
+    stay; an empty table gives the added conversation alone.
+    """
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     rows = [(ADDED_CONVERSATION, i, r, ADDED_TEXT) for i, r in enumerate(("user", "assistant"))]
     added = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
     done = chat.conversations(chat.linear_messages(turns.unionByName(added)))
-    read = done.withColumn("turns", chat.read_back(F.col("formatted")))
-    said = F.array_join(F.transform("turns", lambda t: F.concat(t.role, F.lit("\n"), t.text, F.lit("\n"))), "")
-    learned = F.array_join(F.transform("loss_spans", lambda s: chat.unescape(F.substring(F.col("formatted"), (s.start + 1).cast("int"), s.length.cast("int")))), "")
-    return read.select(
-        F.col("tree").alias("conv_id"), F.size("turns").cast("long").alias("n_turns"), F.sha2(said.cast("binary"), 256).alias("turns_sha256"),
-        F.char_length(learned).cast("long").alias("loss_chars"), F.sha2(learned.cast("binary"), 256).alias("loss_sha256"), F.char_length("formatted").cast("long").alias("formatted_chars"),
-    )
+    said = F.array_join(F.transform(chat.read_back(F.col("formatted")), lambda t: F.concat(t.role, F.lit("\n"), t.text, F.lit("\n"))), "")
+    learned = chat.under_mask(F.col("formatted"), F.col("turn_spans"))
+    read = done.select("tree", F.size(chat.raw_turns(F.col("formatted"))).cast("long").alias("n_turns"), F.sha2(said.cast("binary"), 256).alias("turns_sha256"), learned.alias("learned"), F.char_length("formatted").cast("long").alias("formatted_chars"))
+    return read.select(F.col("tree").alias("conv_id"), "n_turns", "turns_sha256", F.char_length("learned").cast("long").alias("loss_chars"), F.sha2(F.col("learned").cast("binary"), 256).alias("loss_sha256"), "formatted_chars")
 
 
 OP3_SQL = f"""
@@ -55,16 +57,21 @@ FROM turns GROUP BY conv_id
 
 
 def op4_i_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of every text and of its edited text, and their likeness to each other and to the next document's.
+
+    Null texts count as empty; repeated and null identifiers have rows of their own (null ones first,
+    equal ones by a hash of their text); one document follows itself; an empty table gives no rows.
+    """
     docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    follow = with_next(docs, "doc_id", ["text"], ["text"])
+    follow = with_next(docs, "doc_id", ["text"])
     half = F.floor(F.char_length("text") / 2).cast("int")
     edited = F.concat(F.left("text", F.char_length("text") - half), F.left("next_text", half))
-    both = follow.select("doc_id", "__block", "__pos", "next_block", "next_pos", "text", edited.alias("edited"))
-    sides = both.select("doc_id", "__block", "__pos", "next_block", "next_pos", F.char_length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), F.posexplode(F.array("text", "edited")).alias("side", "body"))
-    keys = ["doc_id", "__block", "__pos", "next_block", "next_pos", "n_chars", "edited_sha256", "side"]
-    hashed = imatch.hashed_subsets(sides, imatch.lexicon(docs), keys, "body").select(*keys, imatch.as_string().alias("print"))
-    kept = [k for k in keys if k != "side"]
-    rows = cut(hashed.groupBy(*kept).agg(F.max(F.when(F.col("side") == 0, F.col("print"))).alias("fingerprint"), F.max(F.when(F.col("side") == 1, F.col("print"))).alias("edited_fingerprint")))
+    place, kept = ["__block", "__pos"], ["doc_id", "next_block", "next_pos", "n_chars", "edited_sha256"]
+    both = follow.select(*place, "doc_id", "next_block", "next_pos", "text", edited.alias("edited"))
+    sides = both.select(*place, "doc_id", "next_block", "next_pos", F.char_length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), F.posexplode(F.array("text", "edited")).alias("side", "body"))
+    hashed = imatch.hashed_subsets(sides, imatch.lexicon(docs), [*place, "side"], "body", kept).select(*place, "side", *kept, imatch.as_string().alias("print"))
+    print_of = lambda side: F.max(F.when(F.col("side") == side, F.col("print")))
+    rows = cut(hashed.groupBy(*place).agg(*[F.first(c).alias(c) for c in kept], print_of(0).alias("fingerprint"), print_of(1).alias("edited_fingerprint")))
     following = rows.select(F.col("__block").alias("next_block"), F.col("__pos").alias("next_pos"), F.col("fingerprint").alias("next_fingerprint"))
     joined = rows.join(following, ["next_block", "next_pos"])
     return joined.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", imatch.likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), imatch.likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
