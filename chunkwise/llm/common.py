@@ -29,6 +29,11 @@ def shared_dir(spark: SparkSession) -> str:
     return holder.getCheckpointDir().get()
 
 
+def small(df: DataFrame, limit: int) -> DataFrame:
+    """A broadcast hint where Catalyst's size estimate stays under the limit; otherwise both sides are shuffled."""
+    return F.broadcast(df) if int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) <= limit else df
+
+
 def scratch(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 

@@ -6,7 +6,7 @@ partition of the labelled rows emits the rows of its own Gram matrix, Spark sums
 fixed-size system is solved on the driver. Raw scores of a fold kept out of that fit are binned on a
 fixed grid and pooled into a non-decreasing map from score to probability.
 
-Scale: the driver only ever holds the Gram matrix, the standardisation vectors and the calibration
+Scale: labels meet texts before any text is read in Python, by broadcast while they are small. The driver only ever holds the Gram matrix, the standardisation vectors and the calibration
 grid, whose sizes are parameters. Scoring is one narrow pass that carries all columns.
 
 Cases: null and empty texts get the statistics of an empty text and a score; labels that are null or
@@ -27,11 +27,15 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, fold, numbered, renamed
+from .common import cut, fold, numbered, renamed, small
 
 #: Byte groups whose shares of the text are statistics.
 BYTE_GROUPS = ("aeiou", "bcdfghjklmnpqrstvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789", " \t\r\x0b\x0c", "\n", ".", ",;:", "!", "?", "|", "#*&%$@^~`", "()[]{}<>", "\"'", "-_+=/\\")
 STATISTICS = len(BYTE_GROUPS) + 16
+#: Partitions whose sums meet in one task, and rows of statistics aimed at per partition of a fit.
+SUMMED_PARTITIONS, FITTED_ROWS = 256, 20_000
+#: Labels up to this estimate are replicated to the texts; beyond, texts and labels are shuffled.
+LABEL_BYTES = 64 << 20
 
 
 def statistics_of(text: str | None) -> np.ndarray:
@@ -99,10 +103,23 @@ def pooled(sums: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 
 def _summed(rows: DataFrame, function, schema: str) -> dict[int, np.ndarray]:
-    """Per-partition (i, values) arrays, summed by i on executors; a fixed number of rows reaches the driver."""
-    parts = rows.mapInPandas(function, schema)
-    summed = parts.groupBy("i").applyInPandas(lambda key, g: pd.DataFrame({"i": [key[0]], "values": [np.sum(np.stack(g["values"].to_list()), axis=0)]}), schema)
-    return {r["i"]: np.array(r["values"]) for r in summed.collect()}
+    """Per-partition (i, values) arrays, summed by i on executors; a fixed number of rows reaches the driver.
+
+    Sums go over runs of partitions first and then over those, so that no task reads an array of every partition.
+    """
+    from pyspark import TaskContext
+
+    def told(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        run = TaskContext.get().partitionId() // SUMMED_PARTITIONS
+        for b in function(batches):
+            yield b.assign(run=run)
+
+    def added(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"i": [key[0]], "values": [np.sum(np.stack(g["values"].to_list()), axis=0)], "run": [int(g["run"].iloc[0])]})
+
+    wide = f"{schema}, run int"
+    by_run = rows.mapInPandas(told, wide).groupBy("i", "run").applyInPandas(added, wide)
+    return {r["i"]: np.array(r["values"]) for r in by_run.groupBy("i").applyInPandas(added, wide).collect()}
 
 
 def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, key: str = "doc_id", text: str = "text", label: str = "quality", waves: int = 192, width: float = 5.0, ridge: float = 1e-3, bins: int = 512, seed: int = 7) -> QualityModel:
@@ -110,13 +127,15 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, key: s
 
     def stats(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            yield pd.DataFrame({"__key": b["__key"], "stats": [statistics_of(t) for t in b["__text"]]})
+            yield pd.DataFrame({"stats": [statistics_of(t) for t in b["__text"]], "y": b["y"], "aside": b["aside"]})
 
-    kind = docs.schema[key].dataType.simpleString()
     known = labels.where(F.col(label).isin(0, 1)).select(F.col(key).alias("__key"), F.col(label).cast("double").alias("y"))
     known = known.where(usable.cast("boolean")) if usable is not None else known
-    reduced = docs.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text")).mapInPandas(stats, f"__key {kind}, stats array<double>")
-    rows = cut(reduced.join(known, "__key").select("stats", "y", (F.crc32(F.concat(F.lit("fold"), F.col("__key").cast("string")).cast("binary")) % 4 == 0).alias("aside")))
+    known = known.withColumn("aside", F.crc32(F.concat(F.lit("fold"), F.col("__key").cast("string")).cast("binary")) % 4 == 0)
+    texts = docs.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text"))
+    labelled = texts.join(small(known, LABEL_BYTES), "__key").select("__text", "y", "aside")  # only labelled texts are described
+    rows = cut(labelled.mapInPandas(stats, "stats array<double>, y double, aside boolean"))
+    rows = rows.coalesce(max(1, min(rows.rdd.getNumPartitions(), -(-rows.count() // FITTED_ROWS))))
 
     def moments(batches):
         total = np.zeros(2 * STATISTICS + 2)
