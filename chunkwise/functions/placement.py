@@ -77,6 +77,25 @@ def ring_lower_bound(spark: SparkSession, work: list[float], speed: list[float],
     return bounds.agg(F.max(F.when(F.col("v") > 0, F.col("w") / F.col("v")).otherwise(F.lit(float("inf")))).alias("bound"))
 
 
+def least_finish(work: list[float], speed: list[float], k: int) -> float | None:
+    """The same bound from plain numbers; None where some partition has no live holder."""
+    n, worst = len(work), 0.0
+    for i in range(n):
+        for size in range(1, n + 1):
+            power = sum(speed[(i + j) % n] for j in range(min(size + k, n)))
+            if not power:
+                return None
+            worst = max(worst, sum(work[(i + j) % n] for j in range(size)) / power)
+    return worst
+
+
+def bytes_per_worker(placement: DataFrame, manifest: DataFrame, dimension_bytes: int) -> DataFrame:
+    """Per worker, the bytes of the chunk files it holds copies of, and with the dimensions replicated to it."""
+    sizes = manifest.groupBy("part_id").agg(F.sum("bytes").alias("bytes"))
+    held = placement.join(F.broadcast(sizes), "part_id").groupBy("worker").agg(F.sum("bytes").alias("fact_bytes"))  # one row per partition
+    return held.withColumn("all_bytes", F.col("fact_bytes") + F.lit(dimension_bytes))
+
+
 def queue_loads(placement: DataFrame, queues: DataFrame) -> DataFrame:
     """Per worker, the jobs left in all queues it can see; queues: (part_id, remaining)."""
     return placement.join(F.broadcast(queues), "part_id").groupBy("worker").agg(F.sum("remaining").alias("load"))

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..session import BROADCAST_BYTES, estimated_bytes
+from ..session import BROADCAST_BYTES, estimated_bytes, small
 from ..sources.layout import portable_part
 
 
@@ -21,10 +21,23 @@ def needed_keys(fact: DataFrame, key: str) -> DataFrame:
     return fact.select("part_id", "chunk_id", key).distinct()
 
 
-def value_list(fact: DataFrame, dim: DataFrame, key: str, dim_key: str) -> DataFrame:
-    """Per chunk: distinct keys out, matching rows back, local join on (chunk, key)."""
-    fetched = needed_keys(fact, key).join(dim, F.col(key) == F.col(dim_key)).drop(key)
-    return fact.alias("f").join(fetched.alias("d"), (F.col("f.part_id") == F.col("d.part_id")) & (F.col("f.chunk_id") == F.col("d.chunk_id")) & (F.col(f"f.{key}") == F.col(f"d.{dim_key}"))).select("f.*", *[F.col(f"d.{c}") for c in dim.columns])
+#: Distinct keys up to which a value list is written into the other side's scan.
+LITERAL_LIMIT = 1000
+
+
+def value_list(fact: DataFrame, dim: DataFrame, key: str, dim_key: str, literal_limit: int = LITERAL_LIMIT) -> DataFrame:
+    """The keys that the fact holds go out, matching rows come back, and join locally.
+
+    Few keys become a literal list that the other side's files are filtered by, and what comes back is
+    replicated; more keys are a semi-join.
+    """
+    keys = fact.select(F.col(key).alias("__wanted")).where(F.col(key).isNotNull()).distinct()
+    few = keys.limit(literal_limit + 1).collect()
+    if len(few) <= literal_limit:
+        fetched = small(dim.where(F.col(dim_key).isin(*[r[0] for r in few]))) if few else dim.limit(0)
+    else:
+        fetched = dim.join(keys, F.col(dim_key) == F.col("__wanted"), "left_semi")
+    return fact.join(fetched, F.col(key) == F.col(dim_key))
 
 
 def value_list_shipped(fact: DataFrame, dim: DataFrame, key: str, dim_key: str, n: int) -> DataFrame:
@@ -50,18 +63,40 @@ def rechunk_skew(side: DataFrame, key: str, p: int) -> DataFrame:
     return sizes.agg(F.max("rows").alias("largest"), (F.sum("rows").cast("double") / p).alias("mean")).withColumn("ratio", F.round(F.col("largest") / F.col("mean"), 6))
 
 
-def choose(fact_rows: int, dim: DataFrame, selective_keys: int, chunks: int, same_key: bool) -> str:
-    """replicate a small side; else use a shared key; else ship the fewer rows."""
-    if estimated_bytes(dim) <= BROADCAST_BYTES:
-        return "replicate"
-    if same_key:
-        return "co_partition"
-    return "value_list" if selective_keys * chunks < fact_rows else "rechunk"
+def costs(fact: DataFrame, side: DataFrame, key: str, side_key: str, n: int, fact_partition_key: str) -> DataFrame:
+    """One row: rows shipped over n workers by each strategy. The fact has part_id; the side is dealt by its key.
+
+    replicate: every row of the side to all workers but its own. value_list: keys asked for, and rows
+    back that lie elsewhere. rechunk_fact: fact rows whose place by the join key is another one.
+    co_partition: nothing where the fact is dealt by the join key already, else not possible.
+    """
+    asked = fact.select("part_id", key).distinct()
+    back = asked.join(side.select(side_key).withColumn("home", portable_part(side_key, n)), F.col(key) == F.col(side_key)).where("home <> part_id")
+    moved = fact.where(portable_part(key, n) != F.col("part_id"))
+    parts = [side.agg((F.count("*") * (n - 1)).alias("replicate")), asked.agg(F.count("*").alias("asked")), back.agg(F.count("*").alias("back")), moved.agg(F.count("*").alias("rechunk_fact"))]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.join(F.broadcast(p))  # one row each
+    free = F.lit(0 if key == fact_partition_key else None).cast("long")
+    return out.select("replicate", (F.col("asked") + F.col("back")).alias("value_list"), "rechunk_fact", free.alias("co_partition"))
+
+
+def choose(cost: DataFrame, side: DataFrame) -> str:
+    """The strategy that ships least; a side is replicated only while it fits in memory."""
+    row = cost.first().asDict()
+    if estimated_bytes(side) > BROADCAST_BYTES:
+        row.pop("replicate")
+    return min((v, k) for k, v in row.items() if v is not None)[1]
+
+
+def nested_loop(left: DataFrame, right: DataFrame, condition: Column) -> DataFrame:
+    """A join without an equality: the right side is replicated where its size allows; otherwise Spark chooses."""
+    return left.join(small(right), condition)
 
 
 def range_band(rows: DataFrame, bands: DataFrame, value: str, low: str, high: str) -> DataFrame:
     """low <= value < high against a small band table."""
-    return rows.join(F.broadcast(bands), (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high)))
+    return rows.join(small(bands), (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high)))
 
 
 def interval_join(points: DataFrame, spans: DataFrame, value: str, low: str, high: str, width: int) -> DataFrame:

@@ -5,19 +5,24 @@ from __future__ import annotations
 import hashlib
 from dataclasses import dataclass, field, replace
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import RunParams
+from ..session import small
 from ..sources import layout, tables
+from ..sources.tables import StarSchema
 from .aggregates import HOLISTIC, REGISTRY, Agg, chunk_states, finals, merged_states
 
+#: Value ranges into which the values of a group are cut to find its median.
+MEDIAN_RANGES = 256
+
 
 @dataclass(frozen=True)
 class StarQuery:
-    """One fact, some dimensions (by prefix), a conjunction, group keys and aggregates, all as SQL expressions."""
+    """One fact, some dimensions (by short name), a conjunction, group keys and aggregates, all as SQL expressions."""
 
-    dims: str = ""
+    dims: str | tuple[str, ...] = ""
     where: str = "true"
     keys: tuple[tuple[str, str], ...] = ()
     aggs: tuple[Agg, ...] = ()
@@ -25,78 +30,140 @@ class StarQuery:
     order: tuple[str, ...] = ()
     limit: int | None = None
     rows: tuple[tuple[str, str], ...] = field(default=())  # select-project-join output, where there are no aggregates
+    out: tuple[tuple[str, str], ...] = field(default=())  # output over keys and aggregates, after the merge; all of them where empty
+
+    def fingerprint(self, *context: object) -> str:
+        return hashlib.sha256("|".join(map(str, (self, *context))).encode()).hexdigest()[:16]
+
 
-    def fingerprint(self, version: int = 0) -> str:
-        return hashlib.sha256(f"{self}|{version}".encode()).hexdigest()[:16]
+def chunked(schema: StarSchema, run: RunParams, fact: DataFrame | None = None) -> DataFrame:
+    """The fact with part_id and chunk_id."""
+    base = schema.fact() if fact is None else fact
+    return layout.with_chunks_hashed(layout.with_partition(base, schema.key, run.n, schema.partitioner), run.m, list(schema.spread))
 
 
-def bound(spark: SparkSession, sf_dir: str, q: StarQuery, run: RunParams | None, fact: DataFrame | None = None) -> DataFrame:
+def bound(spark: SparkSession, where: str | StarSchema, q: StarQuery, run: RunParams | None, fact: DataFrame | None = None) -> DataFrame:
     """Qualifying joined rows; with a run, part_id and chunk_id tell each row's chunk."""
-    base = tables.lineorder(spark, sf_dir) if fact is None else fact
+    schema = tables.schema_of(spark, where)
+    base = schema.fact() if fact is None else fact
     if run is not None and "chunk_id" not in base.columns:
-        base = layout.with_chunks_hashed(layout.with_partition(base, run.key, run.n), run.m, ["lo_orderkey", "lo_linenumber", "lo_partkey", "lo_suppkey"])
-    return tables.star(spark, sf_dir, q.dims, base).where(q.where)
+        base = chunked(schema, run, base)
+    return tables.star(spark, schema, q.dims, base).where(q.where)
+
+
+def _named(rows: DataFrame, q: StarQuery) -> DataFrame:
+    return rows.select("*", *[F.expr(e).alias(f"k__{n}") for n, e in q.keys])
+
+
+def _split(q: StarQuery) -> tuple[list[Agg], list[Agg]]:
+    return [a for a in q.aggs if a.kind not in HOLISTIC], [a for a in q.aggs if a.kind in HOLISTIC]
 
 
 def partials(rows: DataFrame, q: StarQuery) -> DataFrame:
-    """What the chunk subqueries return: per chunk and group, the aggregates' states."""
-    named = rows.select("*", *[F.expr(e).alias(f"k__{n}") for n, e in q.keys])
-    return named.groupBy("part_id", "chunk_id", *[F.col(f"k__{n}").alias(n) for n, _ in q.keys]).agg(*chunk_states(list(q.aggs)))
+    """What the chunk subqueries return, with part_id and chunk_id.
+
+    Aggregates: per group, mergeable states. Holistic ones besides: (group, value, count) rows, told
+    apart by ``kind``. No aggregates: the rows themselves, without repeats where there are keys.
+    """
+    if not q.aggs:
+        listed = rows.select("part_id", "chunk_id", *[F.expr(e).alias(n) for n, e in q.rows or q.keys])
+        return listed.distinct() if q.keys else listed
+    plain, holistic = _split(q)
+    named, groups = _named(rows, q), [F.col(f"k__{n}").alias(n) for n, _ in q.keys]
+    states = named.groupBy("part_id", "chunk_id", *groups).agg(F.count("*").alias("__rows"), *chunk_states(plain))
+    if not holistic:
+        return states
+    out = states.withColumn("kind", F.lit(0))
+    for i, a in enumerate(holistic, 1):
+        value = F.expr(a.args[0])
+        counted = named.where(value.isNotNull()).groupBy("part_id", "chunk_id", *groups, value.alias(f"v{i}")).agg(F.count("*").alias("n")).withColumn("kind", F.lit(i))
+        out = out.unionByName(counted, allowMissingColumns=True)
+    return out
 
 
 def merge(parts: DataFrame, q: StarQuery) -> DataFrame:
     """Second aggregation over chunk results, then having, order and limit. Never on the driver."""
     names = [n for n, _ in q.keys]
-    merged = parts.groupBy(*names).agg(*merged_states(list(q.aggs))).select(*names, *finals(list(q.aggs)))
-    return finish(merged, q)
+    if not q.aggs:
+        rows = parts.select(*[n for n, _ in q.rows or q.keys])
+        return finish(rows.distinct() if q.keys else rows, q)
+    plain, holistic = _split(q)
+    states = parts.where("kind = 0") if holistic else parts
+    merged = states.groupBy(*names).agg(*([F.sum("__rows").alias("__rows")] if "__rows" in parts.columns else []), *merged_states(plain))
+    values = merged.select(*names, *finals(plain))
+    for i, a in enumerate(holistic, 1):
+        counts = parts.where(F.col("kind") == i).groupBy(*names, F.col(f"v{i}").alias("v")).agg(F.sum("n").alias("n"))
+        found = _holistic(counts, a, names)
+        keyed = [f"j__{n}" for n in names]
+        right = found.toDF(*keyed, a.alias)
+        same: Column = F.lit(True)
+        for n, j in zip(names, keyed, strict=True):
+            same = same & F.col(n).eqNullSafe(F.col(j))
+        values = values.join(right, same, "left").drop(*keyed) if names else values.join(small(right), same, "left")
+        if a.kind == "count_distinct":
+            values = values.withColumn(a.alias, F.coalesce(F.col(a.alias), F.lit(0).cast("long")))
+        if a.cast:
+            values = values.withColumn(a.alias, F.col(a.alias).cast(a.cast))
+    return finish(values.select(*names, *[a.alias for a in q.aggs]), q)
 
 
 def finish(df: DataFrame, q: StarQuery) -> DataFrame:
     df = df.where(q.having) if q.having else df
     df = df.orderBy(*[F.expr(o[1:]).desc() if o[0] == "-" else F.expr(o) for o in q.order]) if q.order else df
-    return df.limit(q.limit) if q.limit is not None else df
+    df = df.limit(q.limit) if q.limit is not None else df
+    return df.select(*[F.expr(e).alias(n) for n, e in q.out]) if q.out else df
 
 
-def execute(spark: SparkSession, sf_dir: str, q: StarQuery, run: RunParams | None = None, fact: DataFrame | None = None) -> DataFrame:
+def execute(spark: SparkSession, where: str | StarSchema, q: StarQuery, run: RunParams | None = None, fact: DataFrame | None = None) -> DataFrame:
     """run None: directly, as one query (the baseline). Otherwise chunk subqueries and a merge, in one plan."""
-    holistic = [a for a in q.aggs if a.kind in HOLISTIC]
-    if holistic:
-        return _holistic(bound(spark, sf_dir, q, run or RunParams(), fact), q, holistic[0])
-    rows = bound(spark, sf_dir, q, run, fact)
-    if not q.aggs:
-        named = [F.expr(e).alias(n) for n, e in q.rows or q.keys]
-        out = rows.select(*named)
-        if q.keys:  # distinct: per chunk, then once more
-            out = (rows.select("part_id", "chunk_id", *named).distinct().select(*[n for n, _ in q.keys]) if run else out).distinct()
-        return finish(out, q)
-    if run is None:
-        named = rows.select("*", *[F.expr(e).alias(f"k__{n}") for n, e in q.keys])
-        states = named.groupBy(*[F.col(f"k__{n}").alias(n) for n, _ in q.keys]).agg(*chunk_states(list(q.aggs)))
-        return finish(states.select(*[n for n, _ in q.keys], *finals(list(q.aggs))), q)
-    return merge(partials(rows, q), q)
-
-
-def _holistic(rows: DataFrame, q: StarQuery, a: Agg) -> DataFrame:
-    """Exact holistic aggregates: chunks return (group, value, count) rows, the merge ranks or counts them."""
-    names = [n for n, _ in q.keys]
-    values = rows.select("part_id", "chunk_id", *[F.expr(e).alias(n) for n, e in q.keys], F.expr(a.args[0]).alias("v")).where("v is not null")
-    histogram = values.groupBy("part_id", "chunk_id", *names, "v").agg(F.count("*").alias("n")).groupBy(*names, "v").agg(F.sum("n").alias("n"))
+    rows = bound(spark, where, q, run, fact)
+    if run is not None:
+        return merge(partials(rows, q), q)
+    plain, holistic = _split(q)
+    if holistic or not q.aggs:
+        return merge(partials(rows.withColumn("part_id", F.lit(0)).withColumn("chunk_id", F.lit(0)), q), q)
+    states = _named(rows, q).groupBy(*[F.col(f"k__{n}").alias(n) for n, _ in q.keys]).agg(*chunk_states(plain))
+    return finish(states.select(*[n for n, _ in q.keys], *finals(plain)), q)
+
+
+def _holistic(counts: DataFrame, a: Agg, names: list[str]) -> DataFrame:
+    """(keys, value) of an exact holistic aggregate, from (keys, v, n) rows of the whole fact."""
     if a.kind == "count_distinct":
-        out = histogram.groupBy(*names).agg(F.count("*").alias(a.alias))
-    elif a.kind == "mode":
-        out = histogram.groupBy(*names).agg(F.max(F.struct("n", F.struct((-F.col("v").cast("double")).alias("o"), "v").alias("w"))).getField("w").getField("v").alias(a.alias))
-    else:
-        upto = F.sum("n").over(Window.partitionBy(*names).orderBy("v"))
-        total = F.sum("n").over(Window.partitionBy(*names))
-        ranked = histogram.withColumn("upto", upto).withColumn("total", total)
-        low, high = F.min(F.when(F.col("upto") * 2 >= F.col("total"), F.col("v"))), F.min(F.when(F.col("upto") * 2 > F.col("total"), F.col("v")))
-        out = ranked.groupBy(*names).agg(((low.cast("double") + high.cast("double")) / 2).alias(a.alias))
-    return out if not a.cast else out.withColumn(a.alias, F.col(a.alias).cast(a.cast))
+        return counts.groupBy(*names).agg(F.count("*").alias(a.alias))
+    if a.kind == "mode":  # the most frequent, of those the least
+        return counts.groupBy(*names).agg(F.min(F.struct((-F.col("n")).alias("n"), "v")).getField("v").alias(a.alias))
+    return _median(counts, a.alias, names)
+
+
+def _median(counts: DataFrame, alias: str, names: list[str]) -> DataFrame:
+    """Medians by value ranges: counts per range tell which one holds the middle, and only that one is ranked.
+
+    No task sorts a whole group. Ranges are approximate quantiles of each group's values; any ranges
+    give the exact result.
+    """
+    rows = counts.select(*names, "v", "n", F.col("v").cast("double").alias("x"))
+    cuts = rows.groupBy(*names).agg(F.percentile_approx("x", [i / MEDIAN_RANGES for i in range(1, MEDIAN_RANGES)], F.lit(4 * MEDIAN_RANGES)).alias("cuts"))
+    same: Column = F.lit(True)
+    for n in names:
+        same = same & F.col(f"a.{n}").eqNullSafe(F.col(f"b.{n}"))
+    ranged = rows.alias("a").join(cuts.alias("b"), same) if names else rows.alias("a").join(small(cuts).alias("b"), same)
+    ranged = ranged.select("a.*", F.size(F.filter("b.cuts", lambda c: c <= F.col("a.x"))).alias("range"))
+    sizes = ranged.groupBy(*names, "range").agg(F.sum("n").alias("size"))
+    inside = Window.partitionBy(*(names or [F.lit(1)]))  # at most MEDIAN_RANGES rows a group
+    sizes = sizes.withColumn("before", F.sum("size").over(inside.orderBy("range")) - F.col("size")).withColumn("total", F.sum("size").over(inside))
+    low, high = F.expr("(total + 1) div 2"), F.expr("total div 2 + 1")
+    holds = lambda r: (F.col("before") < r) & (F.col("before") + F.col("size") >= r)
+    middle = sizes.where(holds(low) | holds(high)).select(*names, "range", "before", "total")
+    near = ranged.alias("a").join(small(middle).alias("b"), same & (F.col("a.range") == F.col("b.range"))).select("a.*", "b.before", "b.total")
+    upto = F.col("before") + F.sum("n").over(Window.partitionBy(*names, "range").orderBy("x", "v"))
+    ranked = near.withColumn("upto", upto)
+    least = lambda r: F.min(F.when(F.col("upto") >= r, F.col("x")))
+    return ranked.groupBy(*names).agg(((least(low) + least(high)) / 2).alias(alias))
 
 
 def oracle(q: StarQuery) -> str:
     """The undecomposed query in SQL, for comparison."""
-    sql = {"count": "count({})", "sum": "sum({})", "min": "min({})", "max": "max({})", "count_if": "count_if({})", "bool_and": "bool_and({})", "bool_or": "bool_or({})", "bit_and": "bit_and({})", "bit_or": "bit_or({})", "bit_xor": "bit_xor({})", "count_distinct": "count(DISTINCT {})"}
+    sql = {"count": "count({})", "sum": "sum({})", "min": "min({})", "max": "max({})", "count_if": "count_if({})", "bool_and": "bool_and({})", "bool_or": "bool_or({})", "bit_and": "bit_and({})", "bit_or": "bit_or({})", "bit_xor": "bit_xor({})", "count_distinct": "count(DISTINCT {})", "median": "median(CAST({} AS DOUBLE))"}
     names = ", ".join(f"{e} AS {n}" for n, e in q.rows or q.keys)
     parts = []
     for a in q.aggs:
@@ -117,4 +184,4 @@ def with_limits(q: StarQuery, **changes) -> StarQuery:
     return replace(q, **changes)
 
 
-__all__ = ["REGISTRY", "StarQuery", "bound", "execute", "finish", "merge", "oracle", "partials"]
+__all__ = ["REGISTRY", "StarQuery", "bound", "chunked", "execute", "finish", "merge", "oracle", "partials"]

@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
+from datetime import date, timedelta
+from functools import cache
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -58,10 +63,15 @@ def lineorder(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+#: The calendar that orders may fall in.
+FIRST_DAY, LAST_DAY = date(1992, 1, 1), date(2003, 12, 31)
+
+
 def date_dim(spark: SparkSession) -> DataFrame:
-    """One row per day of the calendar that orders may fall in."""
-    days = spark.sql("select explode(sequence(date'1992-01-01', date'2003-12-31')) as d_date")
-    return days.selectExpr("cast(date_format(d_date, 'yyyyMMdd') as int) as d_datekey", "d_date", "year(d_date) as d_year", "month(d_date) as d_month", "year(d_date) * 100 + month(d_date) as d_yearmonthnum", "weekofyear(d_date) as d_week")
+    """One row per day of the calendar, as a local relation: the planner itself evaluates filters over it."""
+    days = (FIRST_DAY + timedelta(i) for i in range((LAST_DAY - FIRST_DAY).days + 1))
+    rows = ", ".join(f"({d:%Y%m%d}, date'{d}', {d.year}, {d.month}, {d.year * 100 + d.month}, {d.isocalendar()[1]})" for d in days)
+    return spark.sql(f"select * from values {rows} as t(d_datekey, d_date, d_year, d_month, d_yearmonthnum, d_week)")
 
 
 def places(spark: SparkSession, sf_dir: str, name: str, prefix: str) -> DataFrame:
@@ -78,37 +88,84 @@ def part_dim(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "part").select("p_partkey", F.col("p_brand").alias("p_category"), F.ceil(number / 5).cast("int").alias("p_mfgr"), F.concat("p_brand", F.lit("-"), F.lpad(F.col("p_size").cast("string"), 2, "0")).alias("p_brand1"), "p_size", "p_type", (F.col("p_retailprice").cast("decimal(12,2)") * F.lit("0.6").cast("decimal(2,1)")).alias("p_cost"))
 
 
-#: Dimension prefix -> (loader, fact column, dimension column).
-EDGES = {"d": ("lo_datekey", "d_datekey"), "p": ("lo_partkey", "p_partkey"), "s": ("lo_suppkey", "s_suppkey"), "c": ("lo_custkey", "c_custkey")}
+@dataclass(frozen=True)
+class Dimension:
+    """A table of a star: its name in SQL, how to read it, the equi-join with the fact, and a table that bounds its rows."""
+
+    name: str
+    load: Callable[[], DataFrame]
+    fact_key: str
+    key: str
+    base: Callable[[], DataFrame] | None = None
+
+
+@dataclass(frozen=True)
+class StarSchema:
+    """One fact and its dimensions, by the short names that queries use.
+
+    key: the fact's partition key (an integer, or anything with ``partitioner`` "hash"). spread: the
+    columns whose hash picks a row's chunk. clustered: the integer column that chunk files are sorted
+    by and zone maps are kept of. indexed: columns with bloom filters in the chunk files.
+    """
+
+    name: str
+    fact: Callable[[], DataFrame]
+    dimensions: dict[str, Dimension]
+    key: str
+    spread: tuple[str, ...]
+    clustered: str | None = None
+    indexed: tuple[str, ...] = ()
+    partitioner: str = "portable"
+
+    def dimension_named(self, name: str) -> str | None:
+        return next((k for k, d in self.dimensions.items() if d.name == name), None)
+
 
+def mapped_star(spark: SparkSession, sf_dir: str) -> StarSchema:
+    """The star made of the given tables."""
+    of = lambda name: lambda: table(spark, sf_dir, name)
+    dimensions = {
+        "d": Dimension("date_dim", cache(lambda: date_dim(spark)), "lo_datekey", "d_datekey"),
+        "p": Dimension("part", cache(lambda: part_dim(spark, sf_dir)), "lo_partkey", "p_partkey", of("part")),
+        "s": Dimension("supplier", cache(lambda: places(spark, sf_dir, "supplier", "s")), "lo_suppkey", "s_suppkey", of("supplier")),
+        "c": Dimension("customer", cache(lambda: places(spark, sf_dir, "customer", "c")), "lo_custkey", "c_custkey", of("customer")),
+    }
+    return StarSchema("lineorder", lambda: lineorder(spark, sf_dir), dimensions, "lo_orderkey", ("lo_orderkey", "lo_linenumber", "lo_partkey", "lo_suppkey"), "lo_datekey", ("lo_partkey", "lo_suppkey", "lo_custkey"))
 
-def dimension(spark: SparkSession, sf_dir: str, prefix: str) -> DataFrame:
-    return {"d": lambda: date_dim(spark), "p": lambda: part_dim(spark, sf_dir), "s": lambda: places(spark, sf_dir, "supplier", "s"), "c": lambda: places(spark, sf_dir, "customer", "c")}[prefix]()
+
+def schema_of(spark: SparkSession, where: str | StarSchema) -> StarSchema:
+    """A star as given, or that of a folder of the given tables."""
+    return where if isinstance(where, StarSchema) else mapped_star(spark, where)
 
 
-#: Dimension prefix -> table with one row per row of the dimension.
-BASES = {"p": "part", "s": "supplier", "c": "customer"}
 #: How much larger than its columnar file a dimension may be in memory.
 EXPANSION = 4
 
 
-def replicated(spark: SparkSession, sf_dir: str, prefix: str) -> DataFrame:
-    """A dimension with a broadcast hint where its base table is small enough.
+def replicated(dimension: Dimension) -> DataFrame:
+    """A dimension with a broadcast hint where it is small enough.
 
-    The base table bounds it: joins with nation and region keep its rows, while Catalyst's estimate of
-    the joined frame multiplies their sizes. The calendar has a fixed number of rows.
+    A base table bounds it: joins with nation and region keep its rows, while Catalyst's estimate of
+    the joined frame multiplies their sizes.
     """
-    dim = dimension(spark, sf_dir, prefix)
-    fits = prefix not in BASES or EXPANSION * estimated_bytes(table(spark, sf_dir, BASES[prefix])) <= BROADCAST_BYTES
-    return F.broadcast(dim) if fits else dim
+    dim = dimension.load()
+    return F.broadcast(dim) if fits(dimension) else dim
+
+
+@cache
+def fits(dimension: Dimension) -> bool:
+    """Whether a dimension is small enough to be replicated; asked once for each star."""
+    size = EXPANSION * estimated_bytes(dimension.base()) if dimension.base is not None else estimated_bytes(dimension.load())
+    return size <= BROADCAST_BYTES
 
 
-def star(spark: SparkSession, sf_dir: str, prefixes: str, fact: DataFrame | None = None) -> DataFrame:
-    """The fact joined with the dimensions named by prefix; small dimensions are replicated by broadcast."""
-    out = lineorder(spark, sf_dir) if fact is None else fact
-    for p in prefixes:
-        a, b = EDGES[p]
-        out = out.join(replicated(spark, sf_dir, p), F.col(a) == F.col(b))
+def star(spark: SparkSession, where: str | StarSchema, dims: str | tuple[str, ...], fact: DataFrame | None = None) -> DataFrame:
+    """The fact joined with the dimensions named; small dimensions are replicated by broadcast."""
+    schema = schema_of(spark, where)
+    out = schema.fact() if fact is None else fact
+    for name in dims:
+        d = schema.dimensions[name]
+        out = out.join(replicated(d), F.col(d.fact_key) == F.col(d.key))
     return out
 
 

@@ -1,14 +1,19 @@
+import threading
+
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from chunkwise.catalog import ORACLES, QUERIES
 from chunkwise.config import RunParams
 from chunkwise.functions import placement, schedulers
 from chunkwise.plans import admit
 from chunkwise.plans.aggregates import agg
-from chunkwise.plans.engine import Engine, PartitionUnavailable
-from chunkwise.plans.star import StarQuery, execute, merge
-from chunkwise.plans.workload import SSB
+from chunkwise.plans.engine import Engine, Faults, PartitionUnavailable, WorkerLost
+from chunkwise.plans.ledger import Entry, Ledger
+from chunkwise.plans.star import StarQuery, execute, merge, partials
+from chunkwise.plans.workload import MERGES, SSB
+from chunkwise.sources import layout
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -48,8 +53,7 @@ def test_any_cut_gives_the_direct_answer(spark, sf, n, m):
 
 
 def test_admission(spark):
-    kinds = {name: admit.check(spark, text).kind for name, text in admit.EXAMPLES}
-    assert [k for k, v in kinds.items() if v == admit.STAR] == ["star", "comma", "ordered"]
+    assert {name: admit.check(spark, text).kind for name, _, text in admit.EXAMPLES} == {name: kind for name, kind, _ in admit.EXAMPLES}
 
 
 def test_resume_runs_only_what_is_left(spark, sf):
@@ -92,3 +96,132 @@ def test_overhead_sweep_runs_every_chunk(spark, sf):
     rows = overhead_sweep(spark, sf, SSB["ssb_1_1"], (1, 3), RunParams(n=2, k=1)).collect()
     assert [(r["m"], r["chunks"]) for r in rows] == [(1, 2), (3, 6)]
     assert all(r["in_engine"] > 0 and r["beside"] >= 0 and 2 * r["seconds"] == pytest.approx(r["chunks"] * (r["in_engine"] + r["beside"])) for r in rows)
+
+
+def test_failed_and_slow_workers_are_made_up_for(spark, sf):
+    """A killed worker's chunks are tried again by others, and a hung one's run twice; the ledger tells."""
+    q, hung = SSB["ssb_2_1"], threading.Event()
+    engine = Engine(spark, sf, RunParams(n=3, m=2, k=1))
+    engine.load()
+
+    def trouble(w, job):
+        if w == 0:
+            raise WorkerLost("gone")
+        if w == 1 and job == 1:
+            hung.wait(20)
+
+    got = engine.waves(q, batch=1, faults=Faults(trouble, lambda w: w != 0))
+    assert plain(map(tuple, got.collect())) == plain(map(tuple, execute(spark, sf, q).collect()))
+    entries = engine.ledger(q).entries()
+    assert {(e.part_id, e.chunk_id) for e in entries if e.outcome == "won"} == {(p, c) for p in range(3) for c in range(2)}
+    assert max(e.attempt for e in entries) >= 2 and any(e.outcome == "lost" for e in entries) and any(e.again for e in entries)
+    assert engine.pending(q).count() == 0 and engine.status(q).agg({"complete": "sum"}).first()[0] == 6
+    assert engine.metrics(q).first()["lost"] >= 1
+
+
+def test_worker_returns_when_it_answers(spark, sf):
+    engine = Engine(spark, sf, RunParams(n=2, m=2, k=0))
+    engine.load()
+    tries = []
+
+    def once(w, job):
+        tries.append(w)
+        if w == 0 and tries.count(0) == 1:
+            raise WorkerLost("for a while")
+
+    got = engine.waves(SSB["ssb_1_1"], batch=1, faults=Faults(once))
+    assert plain(map(tuple, got.collect())) == plain(map(tuple, execute(spark, sf, SSB["ssb_1_1"]).collect()))
+    with pytest.raises(PartitionUnavailable):
+        engine.waves(SSB["ssb_1_2"], faults=Faults(lambda w, job: (_ for _ in ()).throw(WorkerLost("x")) if w == 1 else None, lambda w: w != 1))
+
+
+def test_a_query_that_cannot_run_ends_with_its_error(spark, sf):
+    engine = Engine(spark, sf, RunParams(n=1, m=1, k=0, patience=2))
+    engine.load()
+    with pytest.raises(Exception, match="DIVIDE_BY_ZERO|zero"):
+        engine.waves(StarQuery(where="lo_quantity / 0 > 1 or raise_error('zero') is null", aggs=(agg("n", "count", "1"),)))
+
+
+@pytest.mark.parametrize("name", ["agg_count_distinct", "spj_union", "distinct_merge"])
+def test_waves_run_every_form(spark, sf, name):
+    engine = Engine(spark, sf, RunParams(n=2, m=2, k=1))
+    engine.load()
+    assert plain(map(tuple, engine.waves(MERGES[name]).collect())) == plain(map(tuple, execute(spark, sf, MERGES[name]).collect()))
+
+
+def test_reload_and_other_parameters_take_no_old_results(spark, sf):
+    q = MERGES["agg_filter"]
+    want = plain(map(tuple, execute(spark, sf, q).collect()))
+    first = Engine(spark, sf, RunParams(n=2, m=2, k=1))
+    first.load()
+    assert plain(map(tuple, first.waves(q).collect())) == want
+    second = Engine(spark, sf, RunParams(n=2, m=3, k=1), first.path)
+    second.load()
+    assert plain(map(tuple, second.waves(q).collect())) == want
+    second.delete(F.col("lo_suppkey") > 5)
+    less = plain(map(tuple, second.waves(q).collect()))
+    assert less != want and plain(map(tuple, second.waves(q, version=1).collect())) == want
+    assert plain(map(tuple, second.query(q).collect())) == less
+
+
+def test_copies_are_written_and_compared(spark, sf):
+    engine = Engine(spark, sf, RunParams(n=2, m=2, k=1))
+    engine.load(copies=2)
+    engine.update(F.col("lo_suppkey") == 3, {"lo_quantity": F.col("lo_quantity") + 1})
+    assert engine.store.copies() == 2
+    sums = [tuple(engine.store.read(copy=c).agg(F.sum("lo_quantity"), F.count("*")).first()) for c in (0, 1)]
+    assert sums[0] == sums[1]
+
+
+def test_explain_and_errors(spark, sf):
+    engine = Engine(spark, sf, RunParams(n=2, m=2, k=1))
+    engine.load()
+    told = engine.explain("select d_year, sum(lo_revenue) from lineorder, date_dim where lo_datekey = d_datekey and d_year = 1996 group by d_year")
+    assert told["mode"] == "split" and told["key_range"] == (19960101, 19961231) and told["chunks"] == 4 and told["joins"] == {"d": "replicate"}
+    assert engine.explain("select lo_orderkey from lineorder limit 3")["verdict"] == admit.REJECTED
+    with pytest.raises(admit.NonDeterministicQuery):
+        engine.sql("select count(*) from lineorder where rand() < 2")
+    with pytest.raises(admit.QueryRejected):
+        engine.sql("select count(*) from lineorder a, lineorder b")
+    ranked = engine.sql("select lo_suppkey, rank() over (order by sum(lo_revenue)) as r from lineorder group by lo_suppkey")
+    assert ranked.count() == 10
+
+
+@pytest.mark.parametrize("values", [[], [None], [3], [1, 2], [5, 5, 5, 1], list(range(100)), [0.5] * 40 + [9.0]])
+def test_median_by_ranges(spark, values):
+    import statistics
+
+    rows = spark.createDataFrame([(0, i % 3, "g", None if v is None else float(v)) for i, v in enumerate(values)] + [(0, 0, None, 1.0)], "part_id int, chunk_id int, k string, v double")
+    q = StarQuery(keys=(("k", "k"),), aggs=(agg("m", "median", "v"), agg("d", "count_distinct", "v"), agg("n", "count", "v")))
+    got = {r["k"]: (r["m"], r["d"], r["n"]) for r in merge(partials(rows, q), q).collect()}
+    real = [v for v in values if v is not None]
+    assert got[None] == (1.0, 1, 1)
+    if values:
+        assert got["g"] == (float(statistics.median(real)) if real else None, len(set(real)), len(real))
+
+
+def test_ledger_compacts(spark, tmp_path):
+    ledger = Ledger(spark, str(tmp_path))
+    for i in range(70):
+        ledger.add([Entry(0, i, 1, 0, f"j{i}", "won", 0.0, 0.0, 0.0, float(i))])
+    assert [e.chunk_id for e in ledger.entries()] == list(range(70)) and len(ledger.files.names(ledger.folder)) < 20
+
+
+def test_slots_run_side_by_side(spark, sf):
+    engine = Engine(spark, sf, RunParams(n=1, m=4, k=0, slots=2))
+    engine.load()
+    engine.waves(SSB["ssb_1_1"], batch=1).collect()
+    e = sorted(engine.ledger(SSB["ssb_1_1"]).entries(), key=lambda x: x.started)
+    assert any(b.started < a.finished for a, b in zip(e, e[1:]))
+
+
+def test_dealt_chunks_differ_by_at_most_one(spark):
+    rows = layout.with_partition(spark.range(1000).withColumn("x", F.col("id") % 7), "id", 3)
+    got = layout.with_chunks_dealt(rows, 7).groupBy("part_id", "chunk_id").count().groupBy("part_id").agg((F.max("count") - F.min("count")).alias("gap"), F.sum("count").alias("n")).collect()
+    assert all(r["gap"] <= 1 for r in got) and sum(r["n"] for r in got) == 1000
+
+
+def test_data_per_worker(spark):
+    manifest = spark.createDataFrame([(p, c, 100) for p in range(4) for c in range(2)], "part_id int, chunk_id int, bytes long")
+    got = placement.bytes_per_worker(placement.ring(spark, 4, 2), manifest, 7).collect()
+    assert [r["fact_bytes"] for r in got] == [600] * 4 and got[0]["all_bytes"] == 607

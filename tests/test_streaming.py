@@ -8,7 +8,7 @@ from chunkwise.plans.workload import SSB
 def test_chunk_stream_resumes(spark, sf, tmp_path):
     engine, q = Engine(spark, sf, RunParams(n=2, m=2, k=1)), SSB["ssb_3_1"]
     engine.load()
-    paths = (f"{engine.path}/chunks", str(tmp_path / "checkpoint"), str(tmp_path / "out"))
+    paths = (engine.manifest().first()["folder"], str(tmp_path / "checkpoint"), str(tmp_path / "out"))
     want = sorted(map(tuple, execute(spark, sf, q).collect()))
     for _ in range(2):  # the second call finds nothing left to do
         assert sorted(map(tuple, streaming.resume_query(spark, sf, q, *paths, files_per_batch=2).collect())) == want
