@@ -7,11 +7,12 @@ similarity 0.8 shares none of 20 bands of five with a chance of 0.0004, a closer
 candidate is verified on the exact shingle sets, so no pair below the bound is ever linked.
 
 Work: equal word sequences are one node. First each member of a bucket is compared with the bucket's
-most connected member, and in larger buckets with a few drawn ones outside its group, which joins
-dense groups in linear work. Then what still lies in one bucket but in different groups is compared,
-all pairs; none is dropped, so a large bucket of texts just below the bound costs its square. Buckets over ``bucket_limit`` members that are
-not one group by then are split by the further bands that their members share before that, until the
-pieces are small or the bands are used up.
+most connected member, which joins most of a dense group in linear work. What still lies in one bucket
+but in different groups is then compared in full. Buckets of up to ``FEW`` members do so pair by pair.
+Larger ones are cut into blocks: every member outside the bucket's largest group meets all others, a
+pair of blocks to a task, whose shared shingles are counted by one matrix product. No pair is emitted
+but those that link; none is dropped. Blocks outside the largest group still meet each other, so a large
+bucket of texts just below the bound costs its square in products, not in rows.
 
 Cases: null and blank texts are one node with an empty set; fewer words than a shingle make one
 shingle of all of them.
@@ -30,8 +31,8 @@ from .common import LOWER_BYTES, components, cut
 from .simhash import FINGERPRINT_BITS, links
 
 BANDS, WIDTH = 20, 5
-#: Rounds of drawn pivots in buckets of more than so many members.
-PIVOTS, FEW = 4, 8
+#: Members up to which a bucket is compared pair by pair, members aimed at per block beyond, and shingles counted at once.
+FEW, BLOCK, COLUMNS = 48, 256, 1 << 14
 _RNG = np.random.default_rng(23)
 _FACTORS = _RNG.integers(1, 1 << 63, BANDS * WIDTH, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _ADDED = _RNG.integers(0, 1 << 63, BANDS * WIDTH, dtype=np.uint64)
@@ -117,13 +118,72 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
 
 
-def _split(members: DataFrame, nodes: DataFrame, step: int) -> DataFrame:
-    """Each bucket by one further band of its members, for every other band."""
-    finer = members.join(nodes.select("node", "bands"), "node").select("node", "root", "bucket", F.posexplode("bands").alias("band", "key"))
-    return finer.select("node", "root", F.xxhash64(F.lit(step), "bucket", "band", "key").alias("bucket"), F.xxhash64(F.lit(-1), "band", "key").alias("own"), F.col("bucket").alias("was")).where("own <> was").drop("own", "was").distinct()
-
-
-def groups(rows: DataFrame, key: str, text: str, shingle: int = 5, similarity: float = 0.8, bucket_limit: int = 64, splits: int = 2) -> DataFrame:
+def shared_counts(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many elements each set of the left shares with each of the right, in slices of the elements both sides have."""
+    a, b = (np.concatenate([*x, np.zeros(0, dtype=np.uint64)]) for x in (left, right))
+    both = np.intersect1d(a, b)
+    out = np.zeros((len(left), len(right)))
+    for at in range(0, len(both), COLUMNS):
+        some = both[at : at + COLUMNS]
+        sides = []
+        for sets in (left, right):
+            m = np.zeros((len(sets), len(some)), dtype=np.float32)
+            for i, x in enumerate(sets):
+                m[i, np.searchsorted(some, np.intersect1d(x, some, assume_unique=True))] = 1
+            sides.append(m)
+        out += sides[0] @ sides[1].T
+    return out
+
+
+def linking(left: list[tuple], right: list[tuple], similarity: float) -> list[tuple[int, int]]:
+    """Pairs (u, v) that join different groups: of (node, root, set) rows, enough of those at the similarity to connect all that they connect."""
+    mine, other = [x[2] for x in left], [x[2] for x in right]
+    shared = shared_counts(mine, other)
+    sizes = np.array([len(x) for x in mine])[:, None] + np.array([len(x) for x in other])[None, :] - shared
+    near = np.argwhere(np.where(sizes > 0, shared / np.maximum(sizes, 1), 1.0) >= similarity)
+    parent: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while parent.setdefault(x, x) != x:
+            x = parent[x]
+        return x
+
+    out = []
+    for i, j in near:
+        (u, x, _), (v, y, _) = left[i], right[j]
+        x, y = find(x), find(y)
+        if x != y:
+            parent[max(x, y)] = min(x, y)
+            out.append((max(u, v), min(u, v)))
+    return out
+
+
+def block_links(members: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The (u, v) that join groups within large buckets; members: (bucket, node, root), texts: (node, t)."""
+
+    def sets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            yield pd.DataFrame({"node": b["node"], "set": [np.unique(shingle_hashes(split_words(t), shingle)).tobytes() for t in b["t"]]})
+
+    counts = members.groupBy("bucket", "root").agg(F.count("*").alias("n"))
+    main = counts.groupBy("bucket").agg(F.max(F.struct("n", "root")).alias("m"), F.sum("n").alias("all"))
+    main = main.select("bucket", F.col("m.root").alias("main"), F.ceil(F.col("m.n") / BLOCK).alias("mains"), F.ceil((F.col("all") - F.col("m.n")) / BLOCK).alias("rests"))
+    sided = members.join(main, "bucket").withColumn("rest", F.col("root") != F.col("main"))
+    block = F.when(F.col("rest"), F.pmod(F.xxhash64("node", F.lit(3)), F.col("rests"))).otherwise(F.col("rests") + F.pmod(F.xxhash64("node", F.lit(3)), F.col("mains"))).cast("int")
+    sided = sided.withColumn("block", block).withColumn("rests", F.col("rests").cast("int")).withColumn("blocks", (F.col("rests") + F.col("mains")).cast("int"))
+    # Blocks are numbered with those outside the largest group first; a pair (i, j) has i <= j and i among those.
+    met = F.when(F.col("rest"), F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.sequence(F.lit(0), F.col("rests") - 1))
+    dealt = sided.select("bucket", "node", "root", "block", F.explode(met).alias("with")).select("bucket", "node", "root", "block", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"))
+    hashed = cut(texts.join(members.select("node").distinct(), "node").mapInPandas(sets, "node long, set binary"))
+
+    def run(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
+        rows = [[(int(n), int(r), np.frombuffer(x, dtype=np.uint64)) for n, r, x, at in zip(g["node"], g["root"], g["set"], g["block"], strict=True) if at == key[side]] for side in (1, 2)]
+        return pd.DataFrame(linking(*rows, similarity), columns=["u", "v"]).astype("int64")
+
+    return dealt.join(hashed, "node").groupBy("bucket", "i", "j").applyInPandas(run, "u long, v long")
+
+
+def groups(rows: DataFrame, key: str, text: str, shingle: int = 5, similarity: float = 0.8, few: int = FEW) -> DataFrame:
     """(key, component_id) for every row, component_id the smallest key of its group."""
     marked = cut(described(rows, key, text, shingle))
     nodes = cut(marked.groupBy("node").agg(F.min("k").alias("first"), F.min("fp").alias("fp"), F.first("bands").alias("bands")))
@@ -142,32 +202,14 @@ def groups(rows: DataFrame, key: str, text: str, shingle: int = 5, similarity: f
     texts = rows.select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).join(of, "k").dropDuplicates(["node"])
     texts = cut(texts.select("node", "t"))
     edges = cut(verified(tried, texts, shingle, similarity))
-    rooted = components(edges)
-    for turn in range(PIVOTS):
-        placed = members.where(F.col("n") > FEW).select("bucket", "node").join(rooted, "node", "left").select("bucket", "node", F.coalesce("root", "node").alias("root"))
-        pick = F.min(F.struct(F.xxhash64(F.lit(turn), "node", "bucket").alias("h"), F.col("node").alias("v"), F.col("root").alias("y")))
-        pivots = placed.groupBy("bucket").agg(pick.alias("p"), F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("bucket", "p.v", "p.y")
-        pairs = cut(_ordered(placed.join(pivots, "bucket").where("root <> y").select(F.col("node").alias("u"), "v")).join(tried, ["u", "v"], "left_anti"))
-        if pairs.isEmpty():
-            break
-        tried = cut(tried.unionByName(pairs))
-        edges = cut(edges.unionByName(verified(pairs, texts, shingle, similarity)))
-        rooted = components(edges)
-    for step in range(splits + 1):
-        members = members.select("node", "bucket").join(rooted, "node", "left").select("bucket", "node", F.coalesce("root", "node").alias("root"))
-        mixed = members.groupBy("bucket").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.count("*").alias("n")).where("low <> high")
-        members = cut(members.join(mixed.select("bucket", "n"), "bucket"))
-        small = members if step == splits else members.where(F.col("n") <= bucket_limit)
-        left, right = small.select("bucket", F.col("node").alias("u"), F.col("root").alias("x")), small.select("bucket", F.col("node").alias("v"), F.col("root").alias("y"))
-        pairs = cut(_ordered(left.join(right, "bucket").where("u > v and x <> y").select("u", "v")).join(tried, ["u", "v"], "left_anti"))
-        if not pairs.isEmpty():
-            tried = tried.unionByName(pairs)
-            edges = cut(edges.unionByName(verified(pairs, texts, shingle, similarity)))
-            rooted = components(edges)
-        members = members.where(F.col("n") > bucket_limit)
-        if step == splits or members.isEmpty():
-            break
-        members = cut(_split(members, nodes, step).withColumnRenamed("root", "was").drop("was"))
+    placed = members.select("bucket", "node", "n").join(components(edges), "node", "left").select("bucket", "node", "n", F.coalesce("root", "node").alias("root"))
+    mixed = placed.groupBy("bucket").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("bucket")
+    placed = cut(placed.join(mixed, "bucket"))
+    small = placed.where(F.col("n") <= few)
+    left, right = small.select("bucket", F.col("node").alias("u"), F.col("root").alias("x")), small.select("bucket", F.col("node").alias("v"), F.col("root").alias("y"))
+    pairs = _ordered(left.join(right, "bucket").where("u > v and x <> y").select("u", "v")).join(tried, ["u", "v"], "left_anti")
+    more = verified(pairs, texts, shingle, similarity).unionByName(block_links(placed.where(F.col("n") > few), texts, shingle, similarity))
+    rooted = components(edges.unionByName(more))
     named = nodes.select("node", "first").join(rooted, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root"))
     named = named.join(named.groupBy("root").agg(F.min("first").alias("component_id")), "root").select("node", "component_id")
     return marked.select("k", "node").join(named, "node").select(F.col("k").alias(key), "component_id")

@@ -7,7 +7,7 @@ def edited(words, at):
     return [*words[:at], "changed", *words[at + 1 :]]
 
 
-def test_edited_copies_leave_and_dense_groups_equal_brute_force(spark):
+def test_edited_copies_leave_and_dense_groups_equal_brute_force(spark, monkeypatch):
     rng = np.random.default_rng(5)
     fresh = lambda n: [f"w{x}" for x in rng.integers(0, 5000, n)]
     base, alone = fresh(120), [fresh(100) for _ in range(20)]
@@ -22,11 +22,21 @@ def test_edited_copies_leave_and_dense_groups_equal_brute_force(spark):
             if root[i] != root[j] and nearcopies.jaccard(sets[i], sets[j]) >= 0.8:
                 root = [min(root[i], root[j]) if r in (root[i], root[j]) else r for r in root]
     want = {rows[i][0]: rows[r][0] for i, r in enumerate(root)}
-    for limit in (64, 4):
-        got = {r["doc_id"]: r["component_id"] for r in nearcopies.groups(frame, "doc_id", "text", bucket_limit=limit).collect()}
+    for few, block in ((48, 256), (2, 256), (2, 3)):
+        monkeypatch.setattr(nearcopies, "BLOCK", block)
+        got = {r["doc_id"]: r["component_id"] for r in nearcopies.groups(frame, "doc_id", "text", few=few).collect()}
         assert got == want
 
 
+def test_shared_counts_equal_sets():
+    rng = np.random.default_rng(2)
+    draw = lambda n: [np.unique(rng.integers(0, 300, rng.integers(0, 90)).astype(np.uint64)) for _ in range(n)]
+    left, right = draw(9), draw(5)
+    want = [[len(set(a.tolist()) & set(b.tolist())) for b in right] for a in left]
+    assert nearcopies.shared_counts(left, right).tolist() == want
+    assert nearcopies.shared_counts([], right).shape == (0, 5)
+
+
 def test_stage_drops_edited_copies(spark):
     import corpus_pipeline
 
