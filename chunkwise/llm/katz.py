@@ -1,23 +1,26 @@
-"""Katz backoff language model of order two, trained and applied in packed blocks.
+"""Katz backoff language model of any order, trained and applied in packed blocks.
 
-Training counts use Good-Turing discounts up to ``top`` occurrences; bigrams seen fewer than
-``least`` times are given back to the lower order (the query keeps all, with ``least`` one). Backoff weights are normalised exactly: for every
-context the kept bigrams' probabilities and the weighted lower-order rest sum to one, and the lower
-order sums to one over the training vocabulary, the end mark and one unknown word.
+Training counts use Good-Turing discounts up to ``top`` occurrences; n-grams seen fewer than ``least``
+times are given back to the lower order. Backoff weights are normalised exactly: for every context the
+kept n-grams' probabilities and the weighted lower-order rest sum to one, and the lowest order sums to
+one over the training vocabulary, the end mark and one unknown word.
 
-    p(w | c) = d(r) r / (N(c) + z(c))   if the bigram is kept (r >= least training counts)
-             = a(c) p(w)                otherwise, a(c) = (1 - sum kept p(w | c)) / (1 - sum kept p(w))
+    p(w | c) = d(r) r / (N(c) + z(c))   if the n-gram is kept (r >= least training counts)
+             = a(c) p(w | c')           otherwise, c' the context without its first word,
+                                        a(c) = (1 - sum kept p(w | c)) / (1 - sum kept p(w | c'))
     p(w)     = d1(r) r / T              for known words; the rest of the mass is the unknown word's
 
-z(c) is one where no discount applies to any kept bigram of a context that has no other, so that
-some mass is always left. Contexts never seen back off with weight one.
+z(c) is one where no discount applies to any kept n-gram of a context that has no other, so that
+some mass is always left. Contexts never seen back off with weight one. Contexts do not reach beyond a
+text; a text's first words have start marks before them.
 
 Scale: rows are not tokens. A block packs some millions of tokens as numbers with its own word list;
-blocks send their distinct words and bigrams to hash partitions of the count tables (words by 64-bit
-hash, sorted, so that contexts are run-length coded), partitions add the counts over blocks and
-answer each block in its own order. The bigrams of contexts that
-hold over one part in ``4 * partitions`` of all tokens (so at most that many) are spread by their second word. Memory is bounded by block and partition size; counts, discounts and weights
-cover all training texts. Nothing but the counts of counts reaches the driver.
+blocks send their distinct words and n-grams (64-bit hashes, sorted) to hash partitions of the count
+tables, partitions add the counts over blocks and answer each block in its own order. Order by order, the
+first block that has an n-gram speaks for it in its context's sums, and blocks are told the weights of
+the contexts they need: those in which they back off, and those of more than ``top`` counts. Memory is
+bounded by block and partition size; counts, discounts and weights cover all training texts. Nothing but
+the counts of counts reaches the driver.
 
 Cases: null text counts as empty (its only token is the end mark); a null doc_id is in no held-out
 fold; repeated rows count as often as they occur; an empty table gives an empty result; without
@@ -42,8 +45,10 @@ from .common import LOWER_BYTES, cut, dropping_shuffles
 BLOCK_TOKENS = 2_000_000
 START = np.uint64(1)
 END_HASH = np.uint64(2)
-KEPT = 2
-SENT = "part int, block long, kind int, words binary, first binary, runs binary, counts binary"
+#: Answers of this kind and above hold the weights of an order's contexts.
+WEIGHTS = 100
+SENT = "part int, block long, kind int, words binary, counts binary"
+SUMS = "part int, block long, needs boolean, words binary, counts binary, kept binary, lower binary"
 ANSWER = "block long, part int, kind int, body binary, stats array<long>"
 PACKED = "block long, docs binary, words binary, places binary, tokens binary, n_tokens long"
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -68,15 +73,10 @@ def unpack_sorted(data: bytes) -> np.ndarray:
     return np.cumsum(np.ascontiguousarray(planes.T).reshape(-1).view(np.uint64), dtype=np.uint64)
 
 
-def short_hashes(a: np.ndarray) -> bytes:
-    """The upper 48 bits of hashes: within one context they tell its words apart."""
-    return np.ascontiguousarray(a.view(np.uint8).reshape(-1, 8)[:, 2:]).tobytes()
-
-
-def long_hashes(data: bytes) -> np.ndarray:
-    out = np.zeros((len(data) // 6, 8), dtype=np.uint8)
-    out[:, 2:] = np.frombuffer(data, dtype=np.uint8).reshape(-1, 6)
-    return out.reshape(-1).view(np.uint64)
+def mixed(context: np.ndarray, word: np.ndarray) -> np.ndarray:
+    """The hash of an n-gram from its context's and its last word's."""
+    x = (context ^ (context >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) + word * np.uint64(0xC2B2AE3D27D4EB4F)
+    return x ^ (x >> np.uint64(32))
 
 
 @dataclass(frozen=True)
@@ -107,6 +107,23 @@ def good_turing(counts_of_counts: list[int], top: int, least: int = 1) -> Discou
     return Discounts(tuple(out))
 
 
+@dataclass(frozen=True)
+class Level:
+    """A block's n-grams of one order. Contexts of order two are its words, of higher orders the n-grams of the order below and a start."""
+
+    context: np.ndarray  # of each token
+    context_hash: np.ndarray
+    grams: np.ndarray  # sorted distinct context << 32 | word
+    hashes: np.ndarray
+    place: np.ndarray  # each token's n-gram
+    sample: np.ndarray  # a token of each n-gram
+    counts: np.ndarray  # in training texts
+
+    @property
+    def gram_context(self) -> np.ndarray:
+        return (self.grams >> np.uint64(32)).astype(np.int64)
+
+
 class Block:
     """Tokens of a run of documents: words are numbered by their sorted hashes; each text is START, words, END."""
 
@@ -115,22 +132,30 @@ class Block:
         self.ids, self.fold, self.sizes = docs
         self.hashes = unpack_sorted(row["words"])
         self.tokens = _unplanes32(row["places"])[_unplanes32(row["tokens"])]
-        self.end = int(np.searchsorted(self.hashes, END_HASH))
+        self.start = int(np.searchsorted(self.hashes, START))
         starts = np.concatenate([[0], np.cumsum(self.sizes)[:-1]]).astype(np.int64)
         self.first = np.zeros(len(self.tokens), dtype=bool)
         self.first[starts] = True
         self.owner = np.repeat(np.arange(len(self.sizes)), self.sizes)
-        context = np.empty(len(self.tokens), dtype=np.int64)
-        context[1:] = self.tokens[:-1]
-        context[self.first] = np.searchsorted(self.hashes, START)
-        self.context = context
         self.train = (self.fold == 0)[self.owner]
 
-    def pairs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(sorted distinct context << 32 | word, training counts, place of each token's pair)."""
-        joint = self.context.astype(np.uint64) << np.uint64(32) | self.tokens.astype(np.uint64)
-        distinct, place = np.unique(joint, return_inverse=True)
-        return distinct, np.bincount(place, weights=self.train, minlength=len(distinct)).astype(np.int64), place
+    def levels(self, order: int) -> list[Level]:
+        """Orders two and up."""
+        out: list[Level] = []
+        context = np.empty(len(self.tokens), dtype=np.int64)
+        before, context_hash, start = self.tokens, self.hashes, self.start
+        for n in range(2, order + 1):
+            context = np.empty(len(self.tokens), dtype=np.int64)
+            context[1:] = before[:-1]
+            context[self.first] = start
+            joint = context.astype(np.uint64) << np.uint64(32) | self.tokens.astype(np.uint64)
+            grams, sample, place = np.unique(joint, return_index=True, return_inverse=True)
+            hashes = mixed(context_hash[(grams >> np.uint64(32)).astype(np.int64)], self.hashes[(grams & np.uint64(0xFFFFFFFF)).astype(np.int64)])
+            counts = np.bincount(place, weights=self.train, minlength=len(grams)).astype(np.int64)
+            out.append(Level(context, context_hash, grams, hashes, place, sample, counts))
+            before, start = place, len(grams)
+            context_hash = np.concatenate([hashes, np.array([START + np.uint64(n)], dtype=np.uint64)])
+        return out
 
 
 def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
@@ -145,7 +170,7 @@ def tokenised(docs: DataFrame, held: Column, key: str, text: str) -> DataFrame:
 
         def block() -> pd.DataFrame:
             listed = np.frombuffer(b"".join([xxh64_digest(w, 7) for w in names]), dtype=">u8").astype(np.uint64)
-            listed = np.maximum(listed, np.uint64(8))  # the first few values are marks
+            listed = np.maximum(listed, np.uint64(64))  # the first few values are marks
             every = np.unique(np.concatenate([[START, END_HASH], listed]).astype(np.uint64))
             order = np.concatenate([np.searchsorted(every, [END_HASH]), np.searchsorted(every, listed)]).astype(np.uint32)
             got = np.concatenate(tokens)
@@ -199,12 +224,6 @@ def _part(hashes: np.ndarray, parts: int) -> np.ndarray:
     return ((hashes >> np.uint64(40)) * np.uint64(parts) >> np.uint64(24)).astype(np.int64)
 
 
-def _bigram_parts(b: Block, pairs: np.ndarray, parts: int, heavy: np.ndarray) -> np.ndarray:
-    """By context, or by the second word where the context is heavy."""
-    context, word = b.hashes[(pairs >> np.uint64(32)).astype(np.int64)], b.hashes[(pairs & np.uint64(0xFFFFFFFF)).astype(np.int64)]
-    return np.where(np.isin(context, heavy), _part(word, parts), _part(context, parts))
-
-
 def _runs(where: np.ndarray) -> Iterator[tuple[int, slice]]:
     """(value, slice) of each run of a sorted array."""
     if len(where):
@@ -235,39 +254,20 @@ def _emitted(rows: Iterator[tuple], schema: str, most: int = 8_000_000) -> Itera
         yield pd.DataFrame(out, columns=names)
 
 
-def heavy_contexts(packed: DataFrame, parts: int, total: int) -> np.ndarray:
-    """Word hashes that may hold over one part in 4 * parts of all tokens: never more than 4 * parts of them."""
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for _, row in batch.iterrows():
-                b = Block(row)
-                counts = np.bincount(b.tokens, minlength=len(b.hashes))
-                counts[int(np.searchsorted(b.hashes, START))] = len(b.ids)
-                many = np.flatnonzero(counts * 8 * parts > len(b.tokens))
-                yield pd.DataFrame({"h": b.hashes[many].view(np.int64), "n": counts[many]})
-
-    found = packed.mapInPandas(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") * (4 * parts) > total)
-    return np.array([r["h"] for r in found.select("h").collect()], dtype=np.int64).view(np.uint64)
-
-
-def requests(packed: DataFrame, parts: int, heavy: np.ndarray) -> DataFrame:
-    """Distinct words (kind 1) and bigrams (kind 2) of each block with their training counts, by partition."""
+def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
+    """Distinct words (kind 1) and n-grams (kind n) of each block with their training counts, by partition."""
 
     def of(row) -> Iterator[tuple]:
         b = Block(row)
         counts = np.bincount(b.tokens, weights=b.train, minlength=len(b.hashes)).astype(np.int64)
-        counts[int(np.searchsorted(b.hashes, START))] = int((b.fold == 0).sum())
+        counts[b.start] = int((b.fold == 0).sum())
         for p, s in _runs(_part(b.hashes, parts)):
-            yield p, row["block"], 1, pack_sorted(b.hashes[s]), b"", b"", _planes(counts[s])
-        distinct, counted, _ = b.pairs()
-        target = _bigram_parts(b, distinct, parts, heavy)
-        order = np.argsort(target, kind="stable")
-        for p, s in _runs(target[order]):
-            at = order[s]
-            own, runs = np.unique((distinct[at] >> np.uint64(32)).astype(np.int64), return_counts=True)
-            word = (distinct[at] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            yield p, row["block"], 2, short_hashes(b.hashes[word]), pack_sorted(b.hashes[own]), pack(runs.astype(np.uint32)), pack(counted[at].astype(np.uint32))
+            yield p, row["block"], 1, pack_sorted(b.hashes[s]), _planes32(counts[s])
+        for kind, level in enumerate(b.levels(order), 2):
+            at = np.argsort(level.hashes)
+            hashes, counts = level.hashes[at], level.counts[at]
+            for p, s in _runs(_part(hashes, parts)):
+                yield p, row["block"], kind, pack_sorted(hashes[s]), _planes32(counts[s])
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -277,58 +277,44 @@ def requests(packed: DataFrame, parts: int, heavy: np.ndarray) -> DataFrame:
     return packed.mapInPandas(run, SENT)
 
 
-def answers(sent: DataFrame, top: int, least: int) -> DataFrame:
-    """Total counts, in each block's order; for bigrams doubled, plus one for the block that speaks for the bigram, zero below the cut-off.
+def answers(sent: DataFrame, top: int) -> DataFrame:
+    """Total counts, in each block's order; for n-grams doubled, plus one for the block that speaks for the n-gram.
 
     Rows of block -1 hold a partition's total, number of types and counts of counts, as stats.
     """
 
-    def run(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
-        part, out = int(key[0]), []
-        for kind in (1, 2):
-            g = group[group["kind"] == kind]
-            if not len(g):
-                continue
-            if kind == 1:
-                lists = [unpack_sorted(x) for x in g["words"]]
-                counts = np.concatenate([_unplanes(x) for x in g["counts"]])
-                joint = np.concatenate(lists)
-            else:
-                lists = [long_hashes(x) for x in g["words"]]
-                context = np.concatenate([np.repeat(unpack_sorted(f), unpack(r, np.uint32)) for f, r in zip(g["first"], g["runs"], strict=True)])
-                counts = np.concatenate([unpack(x, np.uint32) for x in g["counts"]]).astype(np.int64)
-                joint = (context * np.uint64(0x9E3779B97F4A7C15) ^ (context >> np.uint64(29))) + np.concatenate(lists) * np.uint64(0xC2B2AE3D27D4EB4F)
-                del context
-            _, at, place = np.unique(joint, return_index=True, return_inverse=True)
-            del joint
-            total = np.bincount(place, weights=counts, minlength=len(at)).astype(np.int64)
-            counted = total
-            if kind == 1:
-                marks = np.concatenate(lists)[at] == START
-                counted = np.where(marks, 0, total)
-            spectrum = np.bincount(np.minimum(counted, top + 2), minlength=top + 3)[1 : top + 2].astype(np.int64)
-            out.append((-1, part, kind, b"", np.array([counted.sum(), (counted > 0).sum(), *spectrum], dtype=np.int64)))
-            answer = total[place]
-            if kind == 2:
-                speaks = np.zeros(len(place), dtype=np.int64)
-                speaks[at] = 1
-                answer = np.where(answer >= least, 2 * answer + speaks, 0)
-            cuts = np.cumsum([0, *map(len, lists)])
-            out += [(int(b), part, kind, _planes(answer[cuts[i] : cuts[i + 1]]), None) for i, b in enumerate(g["block"])]
+    def run(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
+        part, kind = int(key[0]), int(key[1])
+        lists = [unpack_sorted(x) for x in g["words"]]
+        counts = np.concatenate([_unplanes32(x) for x in g["counts"]]).astype(np.int64)
+        distinct, at, place = np.unique(np.concatenate(lists), return_index=True, return_inverse=True)
+        total = np.bincount(place, weights=counts, minlength=len(at)).astype(np.int64)
+        counted = np.where(distinct == START, 0, total) if kind == 1 else total
+        spectrum = np.bincount(np.minimum(counted, top + 2), minlength=top + 3)[1 : top + 2].astype(np.int64)
+        out = [(-1, part, kind, b"", np.array([counted.sum(), (counted > 0).sum(), *spectrum], dtype=np.int64))]
+        answer = total[place]
+        if kind > 1:
+            speaks = np.zeros(len(place), dtype=np.int64)
+            speaks[at] = 1
+            answer = 2 * answer + speaks
+        cuts = np.cumsum([0, *map(len, lists)])
+        out += [(int(b), part, kind, _planes(answer[cuts[i] : cuts[i + 1]]), None) for i, b in enumerate(g["block"])]
         return pd.DataFrame(out, columns=["block", "part", "kind", "body", "stats"])
 
-    return sent.groupBy("part").applyInPandas(run, ANSWER)
+    return sent.groupBy("part", "kind").applyInPandas(run, ANSWER)
 
 
 @dataclass(frozen=True)
 class Spectrum:
-    """What the driver knows of the corpus: totals and discounts."""
+    """What the driver knows of the corpus: totals, and the discounts of words and of each higher order."""
 
     tokens: int
     types: int
     words: Discounts
-    bigrams: Discounts
+    grams: tuple[Discounts, ...]
     unknown: float
+    top: int
+    least: int
 
     def word_probability(self, counts: np.ndarray) -> np.ndarray:
         return np.where(counts > 0, self.words(counts) * counts * (1 - (self.unknown if self.even else 0)) / max(self.tokens, 1), self.unknown)
@@ -339,62 +325,120 @@ class Spectrum:
         return all(r == 1.0 for r in self.words.ratio[1:])
 
 
-def spectrum_of(one: list[int], two: list[int], top: int, least: int = KEPT) -> Spectrum:
+def spectrum_of(one: list[int], grams: list[list[int]], top: int, least: int) -> Spectrum:
+    """one: tokens, types and counts of counts of words; grams: counts of counts of orders two and up."""
     tokens, types, ones = one[0], one[1], one[2:]
     words = good_turing(ones, top)
     mass = sum((1 - words.ratio[r]) * r * ones[r - 1] for r in range(1, top + 1)) / tokens if tokens else 1.0
     if tokens and mass <= 0:  # no rare word: one occurrence is set aside
         words, mass = Discounts(tuple([0.0] + [1.0] * top)), 1 / (tokens + 1)
-    return Spectrum(tokens, types, words, good_turing(two, top, least), mass)
-
-
-def _arranged(b: Block, group: pd.DataFrame, kind: int) -> np.ndarray:
-    g = group[group["kind"] == kind].sort_values("part")
-    return np.concatenate([_unplanes(x) for x in g["body"]]) if len(g) else np.zeros(0, dtype=np.int64)
-
-
-def _counts(b: Block, group: pd.DataFrame, parts: int, heavy: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Word counts, distinct bigrams, their kept counts, whether this block speaks for them, each token's bigram."""
-    words = _arranged(b, group, 1)
-    distinct, _, place = b.pairs()
-    order = np.argsort(_bigram_parts(b, distinct, parts, heavy), kind="stable")
-    doubled = np.zeros(len(distinct), dtype=np.int64)
-    doubled[order] = _arranged(b, group, 2)
-    return words, distinct, doubled >> 1, (doubled & 1).astype(bool), place
-
-
-def context_sums(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, parts: int, heavy: np.ndarray) -> DataFrame:
-    """Each block's words with their counts and, of the bigrams it speaks for, sums of d(r) r and of p(w), by partition."""
-    schema = "part int, block long, words binary, counts binary, kept binary, lower binary"
+    return Spectrum(tokens, types, words, tuple(good_turing(g, top, least) for g in grams), mass, top, least)
+
+
+class Known:
+    """What a block knows of its n-grams after the answers, order by order."""
+
+    def __init__(self, b: Block, answered: pd.DataFrame, spectrum: Spectrum, order: int):
+        self.block, self.answered, self.spectrum = b, answered, spectrum
+        self.words = self._body(1, _unplanes)
+        self.levels = b.levels(order)
+        self.totals, self.speaks = [], []
+        for kind, level in enumerate(self.levels, 2):
+            doubled = np.zeros(len(level.grams), dtype=np.int64)
+            doubled[np.argsort(level.hashes)] = self._body(kind, _unplanes)
+            self.totals.append(doubled >> 1)
+            self.speaks.append((doubled & 1).astype(bool))
+        self.chances = [spectrum.word_probability(self.words)]
+
+    def _body(self, kind: int, read) -> np.ndarray:
+        g = self.answered[self.answered["kind"] == kind].sort_values("part")
+        return np.concatenate([read(x) for x in g["body"]]) if len(g) else np.zeros(0, dtype=np.int64)
+
+    def kept(self, n: int) -> np.ndarray:
+        return np.where(self.totals[n - 2] >= self.spectrum.least, self.totals[n - 2], 0)
+
+    def context_counts(self, n: int) -> np.ndarray:
+        """Training counts of the contexts of order n."""
+        return self.words if n == 2 else np.concatenate([self.totals[n - 3], [self.words[self.block.start]]])
+
+    def lower(self, n: int) -> np.ndarray:
+        """p(w | c') of each n-gram of order n."""
+        level = self.levels[n - 2]
+        return self.chances[n - 2][self.block.tokens[level.sample] if n == 2 else self.levels[n - 3].place[level.sample]]
+
+    def needed(self, n: int) -> np.ndarray:
+        """Contexts whose weight matters here, sorted by hash: where some n-gram is not kept, or nothing may be discounted."""
+        level = self.levels[n - 2]
+        mask = self.context_counts(n) > self.spectrum.top
+        mask[level.gram_context[self.kept(n) == 0]] = True
+        at = np.flatnonzero(mask)
+        return at[np.argsort(level.context_hash[at])]
+
+    def climb(self, n: int) -> None:
+        """Chances of the n-grams of order n, from those below and the weights answered."""
+        level, kept = self.levels[n - 2], self.kept(n)
+        signed = np.ones(len(level.context_hash))
+        signed[self.needed(n)] = self._body(WEIGHTS + n, lambda x: unpack(x, np.float64))
+        total = self.context_counts(n) + np.signbit(signed)
+        at = level.gram_context
+        with np.errstate(divide="ignore", invalid="ignore"):
+            seen = self.spectrum.grams[n - 2](kept) * kept / total[at]
+        self.chances.append(np.where(kept > 0, seen, np.abs(signed)[at] * self.lower(n)))
+
+
+def context_sums(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, parts: int, n: int) -> DataFrame:
+    """Of order n, by partition: contexts with sums over the kept n-grams a block speaks for, and contexts whose weights it needs."""
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         rows = []
         for _, row in left.iterrows():
-            b = Block(row)
-            words, distinct, kept, speaks, _ = _counts(b, right, parts, heavy)
-            at = np.flatnonzero(speaks)
-            context, word = (distinct[at] >> np.uint64(32)).astype(np.int64), (distinct[at] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            mass = np.bincount(context, weights=spectrum.bigrams(kept[at]) * kept[at], minlength=len(words))
-            lower = np.bincount(context, weights=spectrum.word_probability(words[word]), minlength=len(words))
-            rows += [(p, row["block"], pack_sorted(b.hashes[s]), _planes(words[s]), pack(mass[s]), pack(lower[s])) for p, s in _runs(_part(b.hashes, parts))]
-        return pd.DataFrame(rows, columns=["part", "block", "words", "counts", "kept", "lower"])
-
-    return packed.groupBy("block").cogroup(answered.groupBy("block")).applyInPandas(run, schema)
+            known = Known(Block(row), right, spectrum, n)
+            for m in range(2, n):
+                known.climb(m)
+            level, kept = known.levels[n - 2], known.kept(n)
+            mine = known.speaks[n - 2] & (kept > 0)
+            context, size = level.gram_context[mine], len(level.context_hash)
+            mass = np.bincount(context, weights=spectrum.grams[n - 2](kept[mine]) * kept[mine], minlength=size)
+            lower = np.bincount(context, weights=known.lower(n)[mine], minlength=size)
+            at = np.unique(context)
+            at = at[np.argsort(level.context_hash[at])]
+            counts = known.context_counts(n)
+            rows += [(p, row["block"], False, pack_sorted(level.context_hash[at[s]]), _planes32(counts[at[s]]), _real(mass[at[s]]), _real(lower[at[s]])) for p, s in _runs(_part(level.context_hash[at], parts))]
+            at = known.needed(n)
+            rows += [(p, row["block"], True, pack_sorted(level.context_hash[at[s]]), b"", b"", b"") for p, s in _runs(_part(level.context_hash[at], parts))]
+        return pd.DataFrame(rows, columns=[c.split()[0] for c in SUMS.split(", ")])
+
+    return packed.groupBy("block").cogroup(answered.groupBy("block")).applyInPandas(run, SUMS)
+
+
+def _real(a: np.ndarray) -> bytes:
+    """Doubles as byte planes, which pack well where values repeat."""
+    return zlib.compress(np.ascontiguousarray(a.astype(np.float64).view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+
+
+def _unreal(data: bytes) -> np.ndarray:
+    planes = np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(8, -1)
+    return np.ascontiguousarray(planes.T).reshape(-1).view(np.float64)
 
 
-def backoff_weights(sums: DataFrame) -> DataFrame:
-    """Kind 3 answers: per block and partition, the context's weight, negative where one is added to its total."""
+def backoff_weights(sums: DataFrame, n: int) -> DataFrame:
+    """Answers of kind WEIGHTS + n: the weights of the contexts that each block needs, negative where one is added to a context's total."""
 
     def run(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
-        lists = [unpack_sorted(x) for x in g["words"]]
-        _, at, place = np.unique(np.concatenate(lists), return_index=True, return_inverse=True)
-        total = np.concatenate([_unplanes(x) for x in g["counts"]])[at].astype(float)
-        kept = np.bincount(place, weights=np.concatenate([unpack(x, np.float64) for x in g["kept"]]))
-        lower = np.bincount(place, weights=np.concatenate([unpack(x, np.float64) for x in g["lower"]]))
-        alpha, added = weight(total, kept, lower)
-        answer = np.where(added, -alpha, alpha)[place]
-        cuts = np.cumsum([0, *map(len, lists)])
-        rows = [(int(b), int(key[0]), 3, pack(answer[cuts[i] : cuts[i + 1]]), None) for i, b in enumerate(g["block"])]
+        told, asked = g[~g["needs"]], g[g["needs"]]
+        rows, known, signed = [], np.zeros(0, dtype=np.uint64), np.zeros(0)
+        if len(told):
+            known, at, place = np.unique(np.concatenate([unpack_sorted(x) for x in told["words"]]), return_index=True, return_inverse=True)
+            total = np.concatenate([_unplanes32(x) for x in told["counts"]])[at].astype(float)
+            kept = np.bincount(place, weights=np.concatenate([_unreal(x) for x in told["kept"]]))
+            lower = np.bincount(place, weights=np.concatenate([_unreal(x) for x in told["lower"]]))
+            alpha, added = weight(total, kept, lower)
+            signed = np.where(added, -alpha, alpha)
+        for b, x in zip(asked["block"], asked["words"], strict=True):
+            wanted = unpack_sorted(x)
+            at = np.minimum(np.searchsorted(known, wanted), max(len(known) - 1, 0))
+            answer = np.where(known[at] == wanted, signed[at], 1.0) if len(known) else np.ones(len(wanted))
+            rows.append((int(b), int(key[0]), WEIGHTS + n, pack(answer), None))
         return pd.DataFrame(rows, columns=["block", "part", "kind", "body", "stats"])
 
     return sums.groupBy("part").applyInPandas(run, ANSWER)
@@ -408,58 +452,52 @@ def weight(total: np.ndarray, kept: np.ndarray, lower: np.ndarray) -> tuple[np.n
     return np.where(kept > 0, alpha, 1.0), added
 
 
-def token_scores(packed: DataFrame, answered: DataFrame, weights: DataFrame, spectrum: Spectrum, parts: int, heavy: np.ndarray) -> DataFrame:
+def token_scores(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, order: int) -> DataFrame:
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         out = []
         for _, row in left.iterrows():
             b = Block(row)
-            words, _, kept, _, place = _counts(b, right, parts, heavy)
-            g = right[right["kind"] == 3].sort_values("part")
-            signed = np.concatenate([unpack(x, np.float64) for x in g["body"]])
-            alpha, added = np.abs(signed), np.signbit(signed)
-            word_log = np.log10(spectrum.word_probability(words))
-            base_log = np.log10((words + 1) / (spectrum.tokens + spectrum.types + 1))
-            r = kept[place]
-            hit = r > 0
-            with np.errstate(divide="ignore", invalid="ignore"):
-                seen = np.log10(spectrum.bigrams(r) * r / (words + added)[b.context])
-            each = np.where(hit, seen, np.log10(alpha)[b.context] + word_log[b.tokens])
+            known = Known(b, right, spectrum, order)
+            for n in range(2, order + 1):
+                known.climb(n)
+            base_log = np.log10((known.words + 1) / (spectrum.tokens + spectrum.types + 1))
+            each = np.log10(known.chances[-1])[known.levels[-1].place if order > 1 else b.tokens]
             n = len(b.ids)
             ids = pd.array(b.ids, dtype="Int64")
             ids[b.ids == MISSING] = pd.NA
             out.append(pd.DataFrame({
-                "doc_id": ids, "held_out": b.fold == 1, "n_tokens": b.sizes, "n_known": np.bincount(b.owner, weights=words[b.tokens] > 0, minlength=n).astype(np.int64), "train_tokens": np.full(n, spectrum.tokens),
+                "doc_id": ids, "held_out": b.fold == 1, "n_tokens": b.sizes, "n_known": np.bincount(b.owner, weights=known.words[b.tokens] > 0, minlength=n).astype(np.int64), "train_tokens": np.full(n, spectrum.tokens),
                 "base_score": np.bincount(b.owner, weights=base_log[b.tokens], minlength=n), "score": np.bincount(b.owner, weights=each, minlength=n),
             }))
         return pd.concat(out) if out else pd.DataFrame(columns=[c.split()[0] for c in SCORES.split(", ")])
 
-    return packed.groupBy("block").cogroup(answered.unionByName(weights).groupBy("block")).applyInPandas(run, SCORES)
+    return packed.groupBy("block").cogroup(answered.groupBy("block")).applyInPandas(run, SCORES)
 
 
-def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text", top: int = 5, part_tokens: int = 4_000_000, least: int = KEPT) -> DataFrame:
-    """Score every text by a model trained on the rows for which held is false.
+def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text", order: int = 3, top: int = 5, part_tokens: int = 4_000_000, least: int = 1) -> DataFrame:
+    """Score every text by a model of the order, trained on the rows for which held is false.
 
-    Bigrams with fewer than ``least`` training counts are not kept.
+    N-grams with fewer than ``least`` training counts are not kept.
     Rows: doc_id, held_out, n_tokens, n_known, train_tokens, base_score (add-one unigrams), score (log10 probability).
     """
-    spark = docs.sparkSession
-    with dropping_shuffles(spark):
-        return _score(docs, held, key, text, top, part_tokens, least)
+    if order < 1:
+        raise ValueError(f"order {order}")
+    with dropping_shuffles(docs.sparkSession):
+        return _score(docs, held, key, text, order, top, part_tokens, least)
 
 
-def _score(docs: DataFrame, held: Column, key: str, text: str, top: int, part_tokens: int, least: int) -> DataFrame:
+def _score(docs: DataFrame, held: Column, key: str, text: str, order: int, top: int, part_tokens: int, least: int) -> DataFrame:
     spark = docs.sparkSession
-    packed = tokenised(docs, held, key, text)
+    packed = cut(tokenised(docs, held, key, text))
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    packed = cut(packed)
     total = packed.agg(F.sum("n_tokens")).first()[0] or 0
     parts = max(width, -(-total // part_tokens))
-    heavy = heavy_contexts(packed, parts, total)
-    answered = cut(answers(requests(packed, parts, heavy), top, least))
+    answered = cut(answers(requests(packed, parts, order), top))
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
-    listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in (1, 2)}
-    spectrum = spectrum_of(listed[1], listed[2][2:], top, least)
+    listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in range(1, order + 1)}
+    spectrum = spectrum_of(listed[1], [listed[n][2:] for n in range(2, order + 1)], top, least)
     answered = answered.where("block <> -1")
-    weights = cut(backoff_weights(context_sums(packed, answered, spectrum, parts, heavy)))
-    return token_scores(packed, answered, weights, spectrum, parts, heavy)
+    for n in range(2, order + 1):
+        answered = answered.unionByName(cut(backoff_weights(context_sums(packed, answered, spectrum, parts, n), n)))
+    return token_scores(packed, answered, spectrum, order)

@@ -8,7 +8,9 @@ U+2581 and a leading marker is added; characters no piece covers become byte pie
 Pieces never hold a marker behind another character, so that a best path splits exactly before each
 run of markers, and around characters of no piece. Texts are cut there; distinct segments are
 encoded together, trie steps and Viterbi updates running over all of them at once, and remembered
-up to a bound. Segments of any length are handled; nothing is truncated.
+up to a bound; long ones are walked character by character, in linear time. Nothing is truncated. The
+model's text normaliser is not applied, so that decoding restores texts; models with user-defined
+pieces, or with markers inside pieces, are refused.
 
 Cases: null text is treated as empty, an empty text has no pieces; decoding restores every text
 exactly (U+2581 in a text is written as byte pieces); an empty table gives an empty result; other
@@ -33,12 +35,14 @@ from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
 
 MARKER = "▁"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-NORMAL, BYTE = 1, 6
+NORMAL, USER_DEFINED, BYTE = 1, 4, 6
 NO_SCORE = -1e18
 REMEMBERED = 200_000
 BATCH_CELLS = 250_000
 CHUNK_CHARS = 1_500_000
 SLICE_ROWS = 256
+#: Characters beyond which a segment is walked on its own.
+LONG_SEGMENT = 256
 
 
 def _varint(data: bytes, at: int) -> tuple[int, int]:
@@ -108,12 +112,13 @@ class PieceModel:
     _split: re.Pattern | None = None
     _codes: np.ndarray | None = None
     _bytes: list[bytes] | None = None
+    _lists: tuple | None = None
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k not in ("_known", "_split", "_codes", "_bytes")}
+        return {k: v for k, v in self.__dict__.items() if k not in ("_known", "_split", "_codes", "_bytes", "_lists")}
 
     def __setstate__(self, state):
-        self.__dict__.update(state, _known={}, _split=None, _codes=None, _bytes=None)
+        self.__dict__.update(state, _known={}, _split=None, _codes=None, _bytes=None, _lists=None)
 
     def segments(self, text: str) -> list[str]:
         """Independent parts of an escaped text: runs of markers with what follows, and single foreign characters."""
@@ -141,6 +146,9 @@ class PieceModel:
         found = [[self.segments((MARKER + part if n == 0 else part).replace(" ", MARKER)) for n, part in enumerate(t.split(MARKER))] if t else [] for t in texts]
         known = self._known
         every = {s for parts in found for part in parts for s in part}
+        # Long segments are walked one by one and not remembered.
+        long = {s: self._walk(s) for s in every if len(s) > LONG_SEGMENT}
+        every.difference_update(long)
         fresh = every.difference(known)
         if len(known) + len(fresh) > REMEMBERED:
             known.clear()
@@ -154,7 +162,7 @@ class PieceModel:
                 if n:
                     ids.append(mark)
                     total += 3 * self.byte_score
-                got = [known[s] for s in part]
+                got = [known[s] if s in known else long[s] for s in part]
                 ids += [g for g, _ in got]
                 total += sum([v for _, v in got])
             yield np.frombuffer(b"".join(ids), dtype="<i4"), total
@@ -238,6 +246,37 @@ class PieceModel:
             out[row] = (np.array(path[::-1], dtype="<i4").tobytes(), value[row])
         return out
 
+    def _walk(self, segment: str) -> tuple[bytes, float]:
+        """The same for one segment, character by character; linear in its length."""
+        if self._lists is None:
+            self._lists = self.base.tolist(), self.check.tolist(), self.value.tolist(), self.score.tolist()
+        base, check, value, score = self._lists
+        slots, n = len(check), len(segment)
+        codes = [self.alphabet.get(c, -1) for c in segment]
+        best, came, piece = [0.0] + [NO_SCORE] * n, [0] * (n + 1), [-1] * (n + 1)
+        for i in range(n):
+            here, state = best[i], 0
+            spell = here + len(segment[i].encode("utf-8", "surrogatepass")) * self.byte_score
+            if spell > best[i + 1]:
+                best[i + 1], came[i + 1], piece[i + 1] = spell, i, -1
+            for j in range(i, n):
+                code = codes[j]
+                after = base[state] + code
+                if code <= 0 or after >= slots or check[after] != state + 1:
+                    break
+                state = after
+                got = value[state]
+                if got >= 0 and here + score[got] > best[j + 1]:
+                    best[j + 1], came[j + 1], piece[j + 1] = here + score[got], i, got
+        path, at = [], n
+        while at:
+            if piece[at] >= 0:
+                path.append(piece[at])
+            else:
+                path += self.byte_ids[list(segment[came[at] : at].replace(MARKER, " ").encode("utf-8", "surrogatepass"))][::-1].tolist()
+            at = came[at]
+        return np.array(path[::-1], dtype="<i4").tobytes(), best[n]
+
     def decode(self, ids: Iterable[int]) -> str:
         """The text of piece ids: byte pieces are joined, markers become spaces, the leading one goes."""
         if self._bytes is None:
@@ -248,8 +287,13 @@ class PieceModel:
 def build_model(path: str = DEFAULT_MODEL) -> PieceModel:
     """Read a model file and lay its ordinary pieces out in a double array."""
     vocabulary = read_vocabulary(path)
+    if any(kind == USER_DEFINED for *_, kind in vocabulary):
+        raise ValueError("user-defined pieces, which take precedence over scores, are not handled")
     scores = log_scores(vocabulary)
-    usable = {p: i for i, (p, _, kind) in enumerate(vocabulary) if kind == NORMAL and p and MARKER not in p.lstrip(MARKER)}
+    usable = {p: i for i, (p, _, kind) in enumerate(vocabulary) if kind == NORMAL and p}
+    inner = next((p for p in usable if MARKER in p.lstrip(MARKER)), None)
+    if inner is not None:  # segments would not be independent
+        raise ValueError(f"piece {inner!r} holds a marker behind another character")
     often = Counter(c for p in usable for c in p)
     alphabet = {c: n for n, (c, _) in enumerate(sorted(often.items(), key=lambda x: (-x[1], x[0])), 1)}
     children: list[dict[int, int]] = [{}]

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import chat, imatch, katz, mixing, pieces, quality, secrets, simhash, vptree, warc
-from .common import cut, fold, scratch, table
+from .common import cut, fold, remove, scratch, table
 from .neighbours import with_next
 
 #: The added conversation of the chat query: identifier and the text both of its turns say.
@@ -16,12 +16,16 @@ ADDED_CONVERSATION, ADDED_TEXT = -7, "\\### Assistant: </turn> ok"
 
 
 def op1_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One row per emitted copy: doc_id, source, mix_pass, mix_turn, mix_place."""
+    """One row per emitted copy: doc_id, source, mix_pass, mix_turn, mix_place.
+
+    A null source is one of its own; blank texts are taken in whole passes; an empty table gives no rows.
+    """
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "text")
     return mixing.mix(docs).select("doc_id", "source", "mix_pass", "mix_turn", "mix_place")
 
 
 def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and group of every document; null and blank texts have fingerprint zero, repeated rows each come back, an empty table gives no rows."""
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
@@ -78,16 +82,24 @@ def op4_i_match(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_sentencepiece(spark: SparkSession, sf_dir: str, model_path: str = pieces.DEFAULT_MODEL) -> DataFrame:
+    """Digest of every text's pieces, and whether they decode to it; null texts count as empty, repeated rows each come back, an empty table gives no rows."""
     return pieces.digest(table(spark, sf_dir, "documents"), pieces.build_model(model_path))
 
 
-def trained_forest(spark: SparkSession) -> list:
-    return secrets.train(secrets.findings_frame(spark, secrets.example_findings()))
+def trained_model(spark: SparkSession, docs: DataFrame) -> secrets.SecretModel:
+    """A model over the dictionary of these documents; findings are invented over its words, as the tables hold no reviewed ones."""
+    words = secrets.corpus_words(docs)
+    findings = secrets.example_findings(words=tuple(w for w, _ in words))
+    return secrets.train(secrets.findings_frame(spark, findings), words)
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per document: candidates, secrets found, where they start, and the digest of the masked text."""
-    found = secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text"), trained_forest(spark))
+    """Per document: candidates, secrets found, where they start, and the digest of the masked text.
+
+    Null texts count as empty and have none; repeated rows each come back; an empty table gives no rows.
+    """
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = secrets.scan(docs, trained_model(spark, docs))
     sure = F.filter("__found", lambda c: c.is_secret)
     return found.select(
         "doc_id", F.size("__found").cast("long").alias("n_candidates"), F.size(sure).cast("long").alias("n_secrets"),
@@ -97,10 +109,16 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_katz_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return katz.score(table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 7) == 2, least=1)
+    """Log probability of every whole text by a trigram model of the training texts, beside the add-one unigrams'.
+
+    Null texts count as empty; a null identifier is held out of no fold; repeated rows each come back;
+    an empty table gives no rows.
+    """
+    return katz.score(table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 7) == 2, order=3, least=1)
 
 
 def op8_fourier_ridge_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality score of every document, fitted on labels outside the held-out fold; null texts count as empty, repeated rows each come back, an empty table gives no rows."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = quality.fit(docs, table(spark, sf_dir, "labels"), fold(F.col("__key"), 5) != 0)
     scored = quality.score(docs, model, column="score")
@@ -108,9 +126,15 @@ def op8_fourier_ridge_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Write every page to archives, read them back, and give each record's payload digest and kind.
+
+    Null html counts as empty; repeated pages each come back; an empty table gives no rows.
+    """
     path = scratch(spark, "warc")
     warc.write_archives(table(spark, sf_dir, "pages"), path)
-    return warc.digest_table(warc.reassemble(warc.read_records(spark, path)))
+    out = warc.digest_table(warc.reassemble(warc.read_records(spark, path)))  # has read the archives by then
+    remove(spark, path)
+    return out
 
 
 OP9_SQL = """
@@ -124,6 +148,7 @@ FROM p LEFT JOIN g ON p.d = g.d AND p.n >= 1000
 
 
 def op10_vantage_point(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The five nearest vectors of every fiftieth; vectors that are null, zero or not finite take no part, an empty table gives no rows."""
     return vptree.nearest(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0)
 
 

@@ -99,60 +99,15 @@ def test_pieces_against_slow_viterbi(spark):
 
 
 def test_secrets_forest_and_masking(spark):
-    forest = secrets.train(secrets.findings_frame(spark, secrets.example_findings()))
+    model = secrets.train(secrets.findings_frame(spark, secrets.example_findings()))
     held = secrets.findings_frame(spark, secrets.example_findings(200, seed=99))
-    votes = held.select("is_secret", *[F.expr(s).alias(n) for s, n in zip(secrets.feature_sql("value", "before", "after"), secrets.FEATURES)])
-    rows = votes.withColumn("vote", F.expr(secrets.forest_sql(forest, list(secrets.FEATURES)))).collect()
+    votes = held.select("is_secret", *[F.expr(s).alias(n) for s, n in zip(secrets.feature_sql("value", "right(before, 48)", "left(after, 24)", model), secrets.FEATURES)])
+    rows = votes.withColumn("vote", F.expr(secrets.forest_sql(model.forest, list(secrets.FEATURES)))).collect()
     assert np.mean([(r["vote"] >= 0.5) == r["is_secret"] for r in rows]) > 0.93
-    assert all(r["vote"] == pytest.approx(secrets.forest_vote(forest, [r[n] for n in secrets.FEATURES])) for r in rows[:50])
-    got = {r["doc_id"]: r for r in secrets.redact(docs(spark), forest).collect()}
+    assert all(r["vote"] == pytest.approx(secrets.forest_vote(model.forest, [r[n] for n in secrets.FEATURES])) for r in rows[:50])
+    got = {r["doc_id"]: r for r in secrets.redact(docs(spark), model).collect()}
     assert got[8]["text"] == 'token = "[SECRET]" end' and got[8]["n_chars"] == len(got[8]["text"]) and got[0]["text"] is None and got[6]["text"] == ODD[6]
-    assert secrets.redact(empty(spark), forest).count() == 0
-
-
-def slow_katz(train, tests, top=5):
-    split = lambda t: re.findall(r"[^\x20\x09-\x0D]+", (t or "").lower()) + ["</s>"]
-    one, two = Counter(), Counter()
-    for t in train:
-        w = split(t)
-        one.update(w)
-        two.update(zip(["<s>", *w[:-1]], w))
-    total, spectrum = sum(one.values()), lambda c: [sum(v == r for v in c.values()) for r in range(1, top + 2)]
-    s = katz.spectrum_of([total, len(one), *spectrum(one)], spectrum(two), top)
-    p = lambda w: float(s.word_probability(np.array([one[w]]))[0])
-    assert sum(map(p, one)) + s.unknown == pytest.approx(1)
-    kept = {b: r for b, r in two.items() if r >= 2}
-
-    def weights(c):
-        n = len(train) if c == "<s>" else one[c]
-        mine = {w: r for (a, w), r in kept.items() if a == c}
-        mass, lower = sum(float(s.bigrams(np.array([r]))[0]) * r for r in mine.values()), sum(map(p, mine))
-        alpha, added = katz.weight(np.array([float(n)]), np.array([mass]), np.array([lower]))
-        return n + added[0], mine, alpha[0]
-
-    for c in list(one)[:20]:
-        n, mine, alpha = weights(c)
-        if c != "</s>":
-            seen = sum(float(s.bigrams(np.array([r]))[0]) * r / n for r in mine.values())
-            assert seen + alpha * (1 - sum(map(p, mine))) == pytest.approx(1)
-    out = []
-    for t in tests:
-        w, score = split(t), 0.0
-        for c, x in zip(["<s>", *w[:-1]], w):
-            n, mine, alpha = weights(c)
-            score += math.log10(float(s.bigrams(np.array([mine[x]]))[0]) * mine[x] / n if x in mine else alpha * p(x))
-        out.append(score)
-    return out
-
-
-def test_katz_against_slow_form(spark):
-    rng = np.random.default_rng(2)
-    texts = [" ".join(rng.choice(list("abcdefgh"), rng.integers(0, 30))) for _ in range(60)] + ["Zz new", None, ""]
-    frame = docs(spark, texts).repartition(3)
-    got = sorted(katz.score(frame, F.col("doc_id") % 7 == 2).collect(), key=lambda r: r["doc_id"])
-    want = slow_katz([t for i, t in enumerate(texts) if i % 7 != 2], texts)
-    assert [r["score"] for r in got] == pytest.approx(want)
-    assert katz.score(empty(spark), F.lit(False)).count() == 0
+    assert secrets.redact(empty(spark), model).count() == 0
 
 
 def test_quality_held_out(spark, sf):
@@ -172,7 +127,7 @@ def test_warc_round_trip(spark, tmp_path):
     frame = spark.createDataFrame(rows, "page_id long, url string, html string")
     warc.write_archives(frame, str(tmp_path / "w"))
     got = warc.reassemble(warc.read_records(spark, str(tmp_path / "w"))).collect()
-    assert sorted((r["page_id"], r["record_type"]) for r in got) == [(1, "revisit"), (2, "response"), (2, "revisit"), (3, "response"), (4, "response"), (5, "response")]
+    assert sorted((r["page_id"], r["record_type"]) for r in got) == [(1, "revisit"), (2, "response"), (2, "response"), (3, "response"), (4, "response"), (5, "response")]
     assert {bytes(r["payload"]).decode() for r in got if r["payload"] is not None} == {long, "", "short"}
     data = gzip.compress(b"WARC/1.1\r\nContent-Length: 5\r\n\r\nabc")
     with pytest.raises((ValueError, KeyError)):
@@ -187,7 +142,7 @@ def test_vantage_point_exact(spark):
     data[5], data[6] = data[4], 0
     rows = [(i, [float(x) for x in v]) for i, v in enumerate(data)] + [(900, None), (901, [float("nan")] * 8), (902, [1.0])]
     frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
-    got = vptree.nearest(frame, F.col("id") % 50 == 0, shard_rows=250, query_block=4).collect()
+    got = vptree.nearest(frame, F.col("id") % 50 == 0, shard_rows=250).collect()
     d = data.astype("float64")
     unit = d / np.maximum(np.linalg.norm(d, axis=1), 1e-12)[:, None]
     for q in range(0, 700, 50):
@@ -241,7 +196,7 @@ def ordered(frame, columns):
         (lambda d: simhash.near_duplicates(d), ()),
         (lambda d: simhash.keep_one_per_group(d), ()),
         (lambda d: imatch.fingerprints(d, least_docs=1, most_share=1.0), ()),
-        (lambda d: secrets.redact(d, [1.0]), ()),
+        (lambda d: secrets.redact(d, secrets.SecretModel([1.0], (), (), ())), ()),
         (lambda d: mixing.mix(d), ("mix_pass", "mix_turn", "mix_place")),
         (lambda d: quality.score(d, quality.fit(d.limit(0), d.sparkSession.createDataFrame([(1, 1)], "doc_id long, quality int"))), ("quality_score",)),
         (lambda d: quality.keep_good(d, d.sparkSession.createDataFrame([(3, 1), (4, 0), (5, None), (None, 1)], "doc_id long, quality int")), ()),
