@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -16,6 +18,19 @@ def co_partitioned(left: DataFrame, right: DataFrame, left_key: str, right_key:
     return a.join(b, (F.col("__part") == F.col("__part2")) & (F.col(left_key) == F.col(right_key))).drop("__part", "__part2")
 
 
+def co_partitioned_tables(left: DataFrame, right: DataFrame, left_key: str, right_key: str, n: int) -> tuple[DataFrame, list[str]]:
+    """(join, names): both sides kept as tables bucketed by the join key, whose join moves no row; the caller drops the tables.
+
+    The names are those of the tables in the session's catalog.
+    """
+    spark, mark, out, names = left.sparkSession, uuid.uuid4().hex, [], []
+    for side, key, df in (("left", left_key, left), ("right", right_key, right)):
+        names.append(f"chunkwise_{side}_{mark}")
+        df.repartition(n, key).write.bucketBy(n, key).sortBy(key).saveAsTable(names[-1])
+        out.append(spark.table(names[-1]))
+    return out[0].join(out[1], F.col(left_key) == F.col(right_key)), names
+
+
 def needed_keys(fact: DataFrame, key: str) -> DataFrame:
     """Each chunk's distinct join keys: what a chunk asks the other side for."""
     return fact.select("part_id", "chunk_id", key).distinct()

@@ -11,6 +11,7 @@ for machines in wave mode.
 
 from __future__ import annotations
 
+import hashlib
 import random
 import threading
 import time
@@ -133,7 +134,7 @@ class Dispatch:
         for c in r.chunks:
             if (r.part, c) in self.todo:
                 self.failed[r.part, c] += 1
-                if self.failed[r.part, c] >= self.run.patience and not isinstance(error, WorkerLost):
+                if self.failed[r.part, c] >= self.run.patience:
                     self.error = error  # the chunk, not the workers
                 if (r.part, c) not in others:
                     self.state.give_back(r.part, c)
@@ -154,7 +155,6 @@ class Engine:
         self.spark, self.schema, self.run = spark, tables.schema_of(spark, where), run or RunParams()
         self.path = path or shared_folder(spark, "engine")
         self.store = VersionedChunks(spark, f"{self.path}/chunks", self.schema.name, self.schema.clustered, self.schema.indexed)
-        self.dim_runs: list[tuple[str, int]] = []
         self._frames: dict[int, DataFrame] = {}
         self._digests: dict[int, str] = {}
 
@@ -173,6 +173,15 @@ class Engine:
     def manifest(self, version: int | None = None) -> DataFrame:
         return self.store.manifest(version)
 
+    def analyze(self, columns: list[str], version: int | None = None) -> DataFrame:
+        """Gather and keep statistics of fact columns: rows, nulls, least and largest as text, distinct values within some per cent."""
+        fact = self.fact(version)
+        one = [F.struct(F.lit(c).alias("column"), F.count("*").alias("rows"), F.count_if(F.col(c).isNull()).alias("nulls"), F.min(c).cast("string").alias("least"), F.max(c).cast("string").alias("most"), F.approx_count_distinct(c, 0.01).alias("distinct")).alias(f"s{i}") for i, c in enumerate(columns)]
+        told = fact.agg(*one).select(F.explode(F.array(*[f"s{i}" for i in range(len(columns))])).alias("s")).select("s.*")
+        where = f"{self.path}/statistics/v{self.store.latest() if version is None else version}"
+        told.write.mode("overwrite").parquet(where)
+        return self.spark.read.parquet(where)
+
     def insert(self, rows: DataFrame, seed: int | None = None) -> int:
         """New rows into one chunk picked at random."""
         return self.store.insert(rows, self.run.seed if seed is None else seed)
@@ -213,7 +222,7 @@ class Engine:
             raise (admit.NonDeterministicQuery if verdict.reason == admit.UNREPEATABLE else admit.QueryRejected)(verdict.reason)
         plain = self._as_text(text, version)
         if verdict.kind == admit.DIM_ONLY:
-            self.dim_runs.append((text, random.Random(f"{self.run.seed}:{len(self.dim_runs)}").randrange(self.run.n)))
+            self._dimension_run(text)
             return plain
         q = sqlsplit.split(self.spark, text, self.schema)
         if q is None:
@@ -221,6 +230,12 @@ class Engine:
         done = self.query(q, mode, version)
         return done.select(*[F.col(c).cast(f.dataType).alias(f.name) for c, f in zip(done.columns, plain.schema.fields, strict=True)])
 
+    def _dimension_run(self, text: str) -> None:
+        """Pick a worker at random for a text that any of them can run, and note it in a ledger of its own."""
+        ledger, now = Ledger(self.spark, f"{self.path}/dimension-runs"), time.time()
+        worker = random.Random(f"{self.run.seed}:{len(ledger.entries())}").randrange(self.run.n)
+        ledger.add([Entry(-1, -1, 1, worker, hashlib.sha256(text.encode()).hexdigest()[:16] + uuid.uuid4().hex[:8], WON, now, now, now, now)])
+
     def _as_text(self, text: str, version: int | None) -> DataFrame:
         session, mark = self.spark.newSession(), uuid.uuid4().hex
         frames = {self.schema.name: self.fact(version).drop("part_id", "chunk_id"), **{d.name: d.load() for d in self.schema.dimensions.values()}}
@@ -371,6 +386,20 @@ class Engine:
             F.coalesce(F.sum(F.when(F.col("outcome") != WON, busy)), F.lit(0.0)).alias("wasted"), F.countDistinct("worker").alias("workers"),
         )
 
+    def coordinator(self, q: StarQuery, version: int | None = None) -> DataFrame:
+        """One row: jobs handed out and run per second, result rows per chunk, and whether handing out or merging could hold a run up.
+
+        Handing out is the time from choosing a job until it starts; merging is in danger where a chunk
+        returns a tenth of its rows or more.
+        """
+        e = self.ledger(q, version).frame().dropDuplicates(["job"])
+        rates = e.agg(F.count("*").alias("jobs"), (F.count("*") / F.greatest(F.sum(F.col("started") - F.col("chosen")), F.lit(1e-9))).alias("handed_out"), (F.count("*") / F.greatest(F.sum(F.col("finished") - F.col("started")), F.lit(1e-9))).alias("run"))
+        parts = partials(bound(self.spark, self.schema, q, None, self.pruned(q, version)), q).groupBy("part_id", "chunk_id").agg(F.count("*").alias("n"))
+        merged = parts.agg(F.avg("n").alias("rows_per_chunk"))
+        size = self.manifest(version).agg(F.avg("rows").alias("chunk_rows"))
+        out = rates.join(F.broadcast(merged)).join(F.broadcast(size))  # one row each
+        return out.withColumn("assignment_holds_up", F.col("handed_out") < F.col("run")).withColumn("merge_holds_up", F.coalesce(F.col("rows_per_chunk") >= F.col("chunk_rows") / 10, F.lit(False)))
+
     def shares(self, q: StarQuery, version: int | None = None) -> DataFrame:
         """Chunks won and busy seconds per worker."""
         e = self.ledger(q, version).frame()

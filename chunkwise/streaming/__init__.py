@@ -60,6 +60,20 @@ def resume_query(spark: SparkSession, sf_dir: str, q: StarQuery, chunks: str, ch
     return merge(spark.read.parquet(out).drop("batch"), q)
 
 
+def with_ping_before(pings: DataFrame, width: str = "1 day") -> DataFrame:
+    """(worker, ts) rows with the worker's ping before each, null for its first.
+
+    Pings are ordered by worker and time slice; a slice's first looks at the last of the slice before, of
+    which there is one row each. No task holds a worker's whole log.
+    """
+    seconds = int(pd.Timedelta(width).total_seconds())
+    sliced = pings.withColumn("__slice", F.floor(F.unix_seconds("ts") / seconds))
+    inner = sliced.withColumn("before", F.lag("ts").over(Window.partitionBy("worker", "__slice").orderBy("ts")))
+    edges = sliced.groupBy("worker", "__slice").agg(F.max("ts").alias("last"))
+    edges = edges.select("worker", "__slice", F.lag("last").over(Window.partitionBy("worker").orderBy("__slice")).alias("__earlier"))
+    return inner.join(edges, ["worker", "__slice"]).withColumn("before", F.coalesce("before", "__earlier")).drop("__slice", "__earlier")
+
+
 def heartbeats(df: DataFrame, timeout: str = "20 minutes", delay: str = "0 seconds") -> DataFrame:
     """(worker, at, change): a worker is down once it has been silent for the timeout, and up at its next ping.
 
@@ -71,7 +85,7 @@ def heartbeats(df: DataFrame, timeout: str = "20 minutes", delay: str = "0 secon
     pings = worker(df).select("worker", "ts").where("worker is not null and ts is not null")
     if not df.isStreaming:
         late = F.col("ts") - F.col("before") >= F.expr(f"interval {timeout}")
-        steps = pings.withColumn("before", F.lag("ts").over(Window.partitionBy("worker").orderBy("ts"))).where(F.col("before").isNull() | late)
+        steps = with_ping_before(pings).where(F.col("before").isNull() | late)
         down = F.when(F.col("before").isNotNull(), F.struct((F.col("before") + F.expr(f"interval {timeout}")).alias("at"), F.lit("down").alias("change")))
         both = F.filter(F.array(down, F.struct(F.col("ts").alias("at"), F.lit("up").alias("change"))), lambda x: x.isNotNull())
         return steps.select("worker", F.explode(both).alias("x")).select("worker", "x.at", "x.change")
