@@ -17,8 +17,9 @@ text; a text's first words have start marks before them.
 Scale: rows are not tokens. A block packs some millions of tokens as numbers with its own word list;
 blocks send their distinct words and n-grams (64-bit hashes, sorted) to hash partitions of the count
 tables, partitions add the counts over blocks and answer each block in its own order. Order by order, the
-first block that has an n-gram speaks for it in its context's sums, and blocks are told the weights of
-the contexts they need: those in which they back off, and those of more than ``top`` counts. Memory is
+first block that has an n-gram speaks for it in its context's sums, where some block may need them, and
+blocks are told the weights of the contexts they need: those in which they back off, and those of more
+than ``top`` counts. Memory is
 bounded by block and partition size; counts, discounts and weights cover all training texts. Nothing but
 the counts of counts reaches the driver.
 
@@ -30,13 +31,13 @@ training rows every token is the unknown word; extra columns are ignored.
 from __future__ import annotations
 
 import itertools
-import zlib
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -54,25 +55,41 @@ PACKED = "block long, docs binary, words binary, places binary, tokens binary, n
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
+def _press(data: bytes) -> bytes:
+    return zstandard.ZstdCompressor(level=1).compress(data)
+
+
+def _loosen(data: bytes) -> bytes:
+    return zstandard.ZstdDecompressor().decompress(data)
+
+
 def pack(a: np.ndarray) -> bytes:
-    return zlib.compress(np.ascontiguousarray(a).tobytes(), 1)
+    return _press(np.ascontiguousarray(a).tobytes())
 
 
 def unpack(data: bytes, kind) -> np.ndarray:
-    return np.frombuffer(zlib.decompress(data), dtype=kind)
+    return np.frombuffer(_loosen(data), dtype=kind)
 
 
 def pack_sorted(a: np.ndarray) -> bytes:
     """Sorted 64-bit numbers as byte planes of their differences."""
     steps = np.diff(a, prepend=np.uint64(0)).astype(np.uint64)
-    return zlib.compress(np.ascontiguousarray(steps.view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+    return _press(np.ascontiguousarray(steps.view(np.uint8).reshape(-1, 8).T).tobytes())
 
 
 def unpack_sorted(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(8, -1)
+    planes = np.frombuffer(_loosen(data), dtype=np.uint8).reshape(8, -1)
     return np.cumsum(np.ascontiguousarray(planes.T).reshape(-1).view(np.uint64), dtype=np.uint64)
 
 
+def numbered_first(a: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct values, place of the first of each, each element's number), in order of first use."""
+    number, distinct = pd.factorize(a)
+    first = np.empty(len(distinct), dtype=np.int64)
+    first[number[::-1]] = np.arange(len(a))[::-1]
+    return np.asarray(distinct, dtype=a.dtype), first, number
+
+
 def mixed(context: np.ndarray, word: np.ndarray) -> np.ndarray:
     """The hash of an n-gram from its context's and its last word's."""
     x = (context ^ (context >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) + word * np.uint64(0xC2B2AE3D27D4EB4F)
@@ -113,11 +130,12 @@ class Level:
 
     context: np.ndarray  # of each token
     context_hash: np.ndarray
-    grams: np.ndarray  # sorted distinct context << 32 | word
+    grams: np.ndarray  # distinct context << 32 | word
     hashes: np.ndarray
     place: np.ndarray  # each token's n-gram
     sample: np.ndarray  # a token of each n-gram
     counts: np.ndarray  # in training texts
+    held: np.ndarray  # whether held-out texts have it
 
     @property
     def gram_context(self) -> np.ndarray:
@@ -149,10 +167,11 @@ class Block:
             context[1:] = before[:-1]
             context[self.first] = start
             joint = context.astype(np.uint64) << np.uint64(32) | self.tokens.astype(np.uint64)
-            grams, sample, place = np.unique(joint, return_index=True, return_inverse=True)
+            grams, sample, place = numbered_first(joint)
             hashes = mixed(context_hash[(grams >> np.uint64(32)).astype(np.int64)], self.hashes[(grams & np.uint64(0xFFFFFFFF)).astype(np.int64)])
             counts = np.bincount(place, weights=self.train, minlength=len(grams)).astype(np.int64)
-            out.append(Level(context, context_hash, grams, hashes, place, sample, counts))
+            held = np.bincount(place, weights=~self.train, minlength=len(grams)) > 0
+            out.append(Level(context, context_hash, grams, hashes, place, sample, counts, held))
             before, start = place, len(grams)
             context_hash = np.concatenate([hashes, np.array([START + np.uint64(n)], dtype=np.uint64)])
         return out
@@ -212,11 +231,11 @@ def numbering() -> defaultdict:
 
 
 def _planes32(a: np.ndarray) -> bytes:
-    return zlib.compress(np.ascontiguousarray(a.astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes(), 1)
+    return _press(np.ascontiguousarray(a.astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes())
 
 
 def _unplanes32(data: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(4, -1).T).reshape(-1).view(np.uint32)
+    return np.ascontiguousarray(np.frombuffer(_loosen(data), dtype=np.uint8).reshape(4, -1).T).reshape(-1).view(np.uint32)
 
 
 def _part(hashes: np.ndarray, parts: int) -> np.ndarray:
@@ -233,11 +252,11 @@ def _runs(where: np.ndarray) -> Iterator[tuple[int, slice]]:
 
 
 def _planes(a: np.ndarray) -> bytes:
-    return zlib.compress(np.ascontiguousarray(a.astype(np.uint64).view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+    return _press(np.ascontiguousarray(a.astype(np.uint64).view(np.uint8).reshape(-1, 8).T).tobytes())
 
 
 def _unplanes(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(8, -1)
+    planes = np.frombuffer(_loosen(data), dtype=np.uint8).reshape(8, -1)
     return np.ascontiguousarray(planes.T).reshape(-1).view(np.uint64).astype(np.int64)
 
 
@@ -255,7 +274,10 @@ def _emitted(rows: Iterator[tuple], schema: str, most: int = 8_000_000) -> Itera
 
 
 def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
-    """Distinct words (kind 1) and n-grams (kind n) of each block with their training counts, by partition."""
+    """Distinct words (kind 1) and n-grams (kind n) of each block with their training counts, by partition.
+
+    Counts of n-grams are doubled, plus one where a held-out text has it.
+    """
 
     def of(row) -> Iterator[tuple]:
         b = Block(row)
@@ -265,7 +287,7 @@ def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
             yield p, row["block"], 1, pack_sorted(b.hashes[s]), _planes32(counts[s])
         for kind, level in enumerate(b.levels(order), 2):
             at = np.argsort(level.hashes)
-            hashes, counts = level.hashes[at], level.counts[at]
+            hashes, counts = level.hashes[at], 2 * level.counts[at] + level.held[at]
             for p, s in _runs(_part(hashes, parts)):
                 yield p, row["block"], kind, pack_sorted(hashes[s]), _planes32(counts[s])
 
@@ -278,7 +300,7 @@ def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
 
 
 def answers(sent: DataFrame, top: int) -> DataFrame:
-    """Total counts, in each block's order; for n-grams doubled, plus one for the block that speaks for the n-gram.
+    """Total counts, in each block's order; for n-grams times four, plus two where a held-out text has it, plus one for the block that speaks for it.
 
     Rows of block -1 hold a partition's total, number of types and counts of counts, as stats.
     """
@@ -287,7 +309,11 @@ def answers(sent: DataFrame, top: int) -> DataFrame:
         part, kind = int(key[0]), int(key[1])
         lists = [unpack_sorted(x) for x in g["words"]]
         counts = np.concatenate([_unplanes32(x) for x in g["counts"]]).astype(np.int64)
-        distinct, at, place = np.unique(np.concatenate(lists), return_index=True, return_inverse=True)
+        distinct, at, place = numbered_first(np.concatenate(lists))
+        held = np.zeros(len(at), dtype=bool)
+        if kind > 1:
+            held[place[(counts & 1) == 1]] = True
+            counts = counts >> 1
         total = np.bincount(place, weights=counts, minlength=len(at)).astype(np.int64)
         counted = np.where(distinct == START, 0, total) if kind == 1 else total
         spectrum = np.bincount(np.minimum(counted, top + 2), minlength=top + 3)[1 : top + 2].astype(np.int64)
@@ -296,7 +322,7 @@ def answers(sent: DataFrame, top: int) -> DataFrame:
         if kind > 1:
             speaks = np.zeros(len(place), dtype=np.int64)
             speaks[at] = 1
-            answer = 2 * answer + speaks
+            answer = 4 * answer + 2 * held[place] + speaks
         cuts = np.cumsum([0, *map(len, lists)])
         out += [(int(b), part, kind, _planes(answer[cuts[i] : cuts[i + 1]]), None) for i, b in enumerate(g["block"])]
         return pd.DataFrame(out, columns=["block", "part", "kind", "body", "stats"])
@@ -342,12 +368,13 @@ class Known:
         self.block, self.answered, self.spectrum = b, answered, spectrum
         self.words = self._body(1, _unplanes)
         self.levels = b.levels(order)
-        self.totals, self.speaks = [], []
+        self.totals, self.held, self.speaks = [], [], []
         for kind, level in enumerate(self.levels, 2):
-            doubled = np.zeros(len(level.grams), dtype=np.int64)
-            doubled[np.argsort(level.hashes)] = self._body(kind, _unplanes)
-            self.totals.append(doubled >> 1)
-            self.speaks.append((doubled & 1).astype(bool))
+            told = np.zeros(len(level.grams), dtype=np.int64)
+            told[np.argsort(level.hashes)] = self._body(kind, _unplanes)
+            self.totals.append(told >> 2)
+            self.held.append((told & 2).astype(bool))
+            self.speaks.append((told & 1).astype(bool))
         self.chances = [spectrum.word_probability(self.words)]
 
     def _body(self, kind: int, read) -> np.ndarray:
@@ -366,6 +393,13 @@ class Known:
         level = self.levels[n - 2]
         return self.chances[n - 2][self.block.tokens[level.sample] if n == 2 else self.levels[n - 3].place[level.sample]]
 
+    def wanted(self, n: int) -> np.ndarray:
+        """Contexts whose weight may matter somewhere: those of held-out texts, those where nothing may be discounted, all where n-grams are cut off."""
+        counts = self.context_counts(n)
+        if n == 2 or self.spectrum.least > 1:
+            return np.ones(len(counts), dtype=bool)
+        return np.concatenate([self.held[n - 3], [True]]) | (counts > self.spectrum.top)
+
     def needed(self, n: int) -> np.ndarray:
         """Contexts whose weight matters here, sorted by hash: where some n-gram is not kept, or nothing may be discounted."""
         level = self.levels[n - 2]
@@ -396,7 +430,7 @@ def context_sums(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, par
             for m in range(2, n):
                 known.climb(m)
             level, kept = known.levels[n - 2], known.kept(n)
-            mine = known.speaks[n - 2] & (kept > 0)
+            mine = known.speaks[n - 2] & (kept > 0) & known.wanted(n)[level.gram_context]
             context, size = level.gram_context[mine], len(level.context_hash)
             mass = np.bincount(context, weights=spectrum.grams[n - 2](kept[mine]) * kept[mine], minlength=size)
             lower = np.bincount(context, weights=known.lower(n)[mine], minlength=size)
@@ -413,11 +447,11 @@ def context_sums(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, par
 
 def _real(a: np.ndarray) -> bytes:
     """Doubles as byte planes, which pack well where values repeat."""
-    return zlib.compress(np.ascontiguousarray(a.astype(np.float64).view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+    return _press(np.ascontiguousarray(a.astype(np.float64).view(np.uint8).reshape(-1, 8).T).tobytes())
 
 
 def _unreal(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(zlib.decompress(data), dtype=np.uint8).reshape(8, -1)
+    planes = np.frombuffer(_loosen(data), dtype=np.uint8).reshape(8, -1)
     return np.ascontiguousarray(planes.T).reshape(-1).view(np.float64)
 
 
@@ -428,12 +462,13 @@ def backoff_weights(sums: DataFrame, n: int) -> DataFrame:
         told, asked = g[~g["needs"]], g[g["needs"]]
         rows, known, signed = [], np.zeros(0, dtype=np.uint64), np.zeros(0)
         if len(told):
-            known, at, place = np.unique(np.concatenate([unpack_sorted(x) for x in told["words"]]), return_index=True, return_inverse=True)
+            known, at, place = numbered_first(np.concatenate([unpack_sorted(x) for x in told["words"]]))
             total = np.concatenate([_unplanes32(x) for x in told["counts"]])[at].astype(float)
             kept = np.bincount(place, weights=np.concatenate([_unreal(x) for x in told["kept"]]))
             lower = np.bincount(place, weights=np.concatenate([_unreal(x) for x in told["lower"]]))
             alpha, added = weight(total, kept, lower)
-            signed = np.where(added, -alpha, alpha)
+            order = np.argsort(known)
+            known, signed = known[order], np.where(added, -alpha, alpha)[order]
         for b, x in zip(asked["block"], asked["words"], strict=True):
             wanted = unpack_sorted(x)
             at = np.minimum(np.searchsorted(known, wanted), max(len(known) - 1, 0))
@@ -499,5 +534,6 @@ def _score(docs: DataFrame, held: Column, key: str, text: str, order: int, top:
     spectrum = spectrum_of(listed[1], [listed[n][2:] for n in range(2, order + 1)], top, least)
     answered = answered.where("block <> -1")
     for n in range(2, order + 1):
-        answered = answered.unionByName(cut(backoff_weights(context_sums(packed, answered, spectrum, parts, n), n)))
+        so_far = answered.where((F.col("kind") <= n) | (F.col("kind") >= WEIGHTS))
+        answered = answered.unionByName(cut(backoff_weights(context_sums(packed, so_far, spectrum, parts, n), n)))
     return token_scores(packed, answered, spectrum, order)
