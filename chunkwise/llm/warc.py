@@ -32,7 +32,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, dropping_shuffles
 
 #: Fixed values of the format.
 VERSION, EOL = "WARC/1.1", "\r\n"
@@ -40,7 +40,8 @@ PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 #: Our own header fields: the page's identifier, and that of the page a revisit stands for.
 PAGE_KEY, REFERS_KEY = "X-Page-Key", "X-Refers-To-Page-Key"
 RECORDS_PER_FILE = 4000
-UNPACKED = 1 << 20
+#: Bytes taken in at once: packed ones (a member's rest is copied, so few), and unpacked ones.
+PACKED, UNPACKED = 1 << 14, 1 << 20
 PARSED = "record_id string, record_type string, page_id long, uri string, digest string, refers_to long, refers_record string, origin string, segment int, total long, http boolean, block binary"
 OUT = "record_id string, record_type string, page_id long, uri string, digest string, refers_to long, refers_record string, payload binary"
 NAMES = [c.split()[0] for c in OUT.split(", ")][:-1]
@@ -115,10 +116,11 @@ def write_archives(pages: DataFrame, path: str, least_dedup: int = 1000, segment
             rows = zip(b["k"], b["u"], b["p"], b["d"], b["r"], b["ru"], strict=True)
             yield pd.DataFrame({"value": [member(x) for k, u, p, d, r, ru in rows for x in records_of(None if pd.isna(k) else int(k), u, p, d, None if pd.isna(r) else (int(r), ru), segment_chars, chunk_chars)]})
 
-    chosen = decide(pages, least_dedup, key, uri, body).select(F.col(key).cast("long").alias("k"), F.col("__uri").alias("u"), F.col("__payload").alias("p"), F.col("__digest").alias("d"), F.col("refers_to").cast("long").alias("r"), F.col("__refers_uri").alias("ru"))
-    # Bytes pass through a string column unchanged; the separator is given in an encoding of one byte a character.
-    packed = chosen.mapInPandas(run, "value binary").select(F.col("value").cast("string").alias("value"))
-    packed.write.option("lineSep", member(2 * EOL.encode()).decode("latin-1")).option("encoding", "ISO-8859-1").option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
+    with dropping_shuffles(pages.sparkSession):  # nothing reads them again
+        chosen = decide(pages, least_dedup, key, uri, body).select(F.col(key).cast("long").alias("k"), F.col("__uri").alias("u"), F.col("__payload").alias("p"), F.col("__digest").alias("d"), F.col("refers_to").cast("long").alias("r"), F.col("__refers_uri").alias("ru"))
+        # Bytes pass through a string column unchanged; the separator is given in an encoding of one byte a character.
+        packed = chosen.mapInPandas(run, "value binary").select(F.col("value").cast("string").alias("value"))
+        packed.write.option("lineSep", member(2 * EOL.encode()).decode("latin-1")).option("encoding", "ISO-8859-1").option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
 
 
 class Unpacked:
@@ -138,7 +140,7 @@ class Unpacked:
             return True
         fed = self.unpack.unconsumed_tail
         if not fed:
-            fed = self.data[self.at : self.at + UNPACKED]
+            fed = self.data[self.at : self.at + PACKED]
             self.at += len(fed)
         self.held += self.unpack.decompress(fed, UNPACKED)
         if self.unpack.eof:  # the next member, past any padding
@@ -149,19 +151,29 @@ class Unpacked:
             self.unpack = zlib.decompressobj(31)
         return True
 
-    def line(self) -> bytes | None:
-        """The next line without its end; None where nothing is left."""
+    def skip_blank(self) -> bool:
+        """Pass over line ends; False where nothing is left."""
+        while True:
+            n = next((i for i, c in enumerate(self.held) if c not in b"\r\n"), len(self.held))
+            del self.held[:n]
+            if self.held:
+                return True
+            if not self.more():
+                return False
+
+    def head(self) -> bytes | None:
+        """Everything up to the next blank line; None where there is none."""
         seen = 0
-        while (end := self.held.find(b"\n", seen)) < 0:
-            seen = len(self.held)
+        while True:
+            ends = [(at, size) for mark, size in ((b"\r\n\r\n", 4), (b"\n\n", 2)) if (at := self.held.find(mark, seen)) >= 0]
+            if ends:
+                at, size = min(ends)
+                out = bytes(self.held[:at])
+                del self.held[: at + size]
+                return out
+            seen = max(0, len(self.held) - 3)
             if not self.more():
-                if not self.held:
-                    return None
-                end = len(self.held)
-                break
-        out = bytes(self.held[:end]).rstrip(b"\r")
-        del self.held[: end + 1]
-        return out
+                return None
 
     def take(self, n: int) -> bytes:
         while len(self.held) < n and self.more():
@@ -184,18 +196,12 @@ def sha1_hex(value: str | None) -> str | None:
     return value.strip()
 
 
-def head_fields(source: Unpacked, name: str) -> dict[str, str]:
-    """Header fields up to the blank line, by lower-case name; folded lines are joined, of repeated fields the first counts."""
+def head_fields(lines: list[str], name: str) -> dict[str, str]:
+    """Header fields by lower-case name; folded lines are joined, of repeated fields the first counts."""
     out: dict[str, str] = {}
     last = None
-    while True:
-        raw = source.line()
-        if raw is None:
-            raise ValueError(f"{name}: header is cut short")
-        if not raw:
-            return out
-        text = raw.decode("utf-8", "replace")
-        if text[0] in " \t" and last:
+    for text in lines:
+        if text[:1] in (" ", "\t") and last:
             out[last] += " " + text.strip()
             continue
         field, colon, value = text.partition(":")
@@ -203,21 +209,21 @@ def head_fields(source: Unpacked, name: str) -> dict[str, str]:
             raise ValueError(f"{name}: not a header field: {text[:60]!r}")
         last = field.strip().lower()
         out.setdefault(last, value.strip())
+    return out
 
 
 def parse_archive(data: bytes) -> Iterator[dict]:
     """The records of one archive file."""
     source, number = Unpacked(data), 0
-    while True:
-        first = source.line()
-        if first is None:
-            return
-        if not first.strip():
-            continue
+    while source.skip_blank():
         number += 1
-        if not re.fullmatch(rb"WARC/\d+\.\d+", first.strip()):
+        raw = source.head()
+        if raw is None:
+            raise ValueError(f"record {number}: header is cut short")
+        first, *lines = raw.decode("utf-8", "replace").replace("\r\n", "\n").split("\n")
+        if not re.fullmatch(r"WARC/\d+\.\d+", first.strip()):
             raise ValueError(f"record {number}: not a record: {first[:60]!r}")
-        head = head_fields(source, f"record {number}")
+        head = head_fields(lines, f"record {number}")
         name = head.get("warc-record-id", f"record {number}")
         try:
             size, segment = int(head["content-length"]), int(head.get("warc-segment-number", 0))
