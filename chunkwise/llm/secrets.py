@@ -31,7 +31,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbered, renamed
+from .common import cut, numbered, renamed
 
 #: What a candidate looks like, and the words that name credentials.
 LONG = r"[A-Za-z0-9+/_\-]{16,}(?:\.[A-Za-z0-9+/_\-]{8,})*={0,2}"
@@ -43,7 +43,7 @@ DICTIONARY = ("tion", "ment", "keit", "lich", "heit", "elle", "ción", "mente",
 CONTEXT_BEFORE, CONTEXT_AFTER = 48, 24
 #: Pieces whose lengths are summed once for all candidates after them.
 RUN = 64
-MAX_FINDINGS, MAX_WORDS, MAX_TRIGRAMS, MAX_NEIGHBOURS = 20_000, 4096, 2000, 200
+MAX_FINDINGS, MAX_WORDS, MAX_TRIGRAMS, MAX_NEIGHBOURS, RARE = 20_000, 4096, 2000, 200, 100_000
 FEATURES = ("length", "transitions", "coverage", "words", "slashes", "digits", "uppers", "symbols", "variety", "hexadecimal", "longest_same", "neighbours", "assigned", "quoted")
 
 
@@ -58,9 +58,14 @@ class SecretModel:
 
 
 def corpus_words(docs: DataFrame, text: str = "text") -> list[tuple[str, int]]:
-    """The most frequent lower-case words of three letters or more of a corpus, with their counts over all texts."""
+    """The most frequent lower-case words of three letters or more of a corpus, with their counts over all texts.
+
+    Words of a smaller share than one in RARE are left out first: at most RARE words are ever ranked.
+    """
     found = docs.select(F.explode(F.regexp_extract_all(F.lower(F.coalesce(F.col(text).cast("string"), F.lit(""))), F.lit("(?<![a-z0-9])[a-z]{3,20}(?![a-z0-9])"), F.lit(0))).alias("w"))
-    return [(r["w"], r["n"]) for r in found.groupBy("w").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "w").limit(MAX_WORDS).collect()]
+    counts = cut(found.groupBy("w").agg(F.count("*").alias("n")))
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    return [(r["w"], r["n"]) for r in counts.where(F.col("n") * RARE >= total).orderBy(F.desc("n"), "w").limit(MAX_WORDS).collect()]
 
 
 def triples_of(words: list[tuple[str, int]]) -> tuple[str, ...]:
