@@ -51,25 +51,40 @@ def lexicon(docs: DataFrame, text: str = "text", least_share: float = 0.001, mos
     return cut(kept.select("term_hash", member.alias("member")).where("member <> 0"))
 
 
-def hashed_subsets(texts: DataFrame, known: DataFrame, keys: list[str], text: str = "text", carried: list[str] = ()) -> DataFrame:
+def hashed_subsets(texts: DataFrame, known: DataFrame, keys: list[str], text: str = "text", carried: str | None = None) -> DataFrame:
     """(keys, carried, h0..hn, copies): per text the hash of its sorted terms in each subset, 0 for an empty one.
 
     Rows equal in their keys must hold the same text; copies says how many there are. Only hashes of
     terms travel, and none where the texts are dealt by some of the keys already.
     """
     known = F.broadcast(known) if known.count() <= MAX_LEXICON else known
-    exploded = texts.select(*keys, *carried, F.posexplode_outer(terms(F.col(text))).alias("__at", "term")).select(*keys, *carried, "__at", F.xxhash64("term").alias("term_hash"))
+    # What is carried goes with a text's first term only, so that the others stay narrow.
+    also = [] if carried is None else [F.col(carried)]
+    passed = [F.when(F.coalesce("__at", F.lit(0)) == 0, c).alias(carried) for c in also]
+    exploded = texts.select(*keys, *also, F.posexplode_outer(terms(F.col(text))).alias("__at", "term")).select(*keys, *passed, (F.coalesce("__at", F.lit(0)) == 0).alias("__first"), F.xxhash64("term").alias("term_hash"))
     hit = exploded.join(known, "term_hash", "left")
     mine = F.collect_set(F.when(F.col("member").isNotNull(), F.struct("term_hash", "member")))
-    summed = hit.groupBy(*keys).agg(F.sort_array(mine).alias("terms"), F.count_if(F.coalesce(F.col("__at"), F.lit(0)) == 0).alias("copies"), *[F.first(c).alias(c) for c in carried])
+    summed = hit.groupBy(*keys).agg(F.sort_array(mine).alias("terms"), F.count_if("__first").alias("copies"), *[F.first(carried, ignorenulls=True).alias(carried) for _ in also])
 
-    def of(i: int) -> Column:
-        chosen = F.filter("terms", lambda t: F.getbit(t.member, F.lit(i)) == 1)
+    # The terms of each level's subsets are picked first, so that sparse subsets look at few.
+    first, levels = 0, []
+    for _, n in LEVELS:
+        levels.append((f"level{first}", first, n))
+        first += n
+
+    def within(at: int, n: int) -> Column:
+        return F.filter("terms", lambda t: t.member.bitwiseAND(F.lit(((1 << n) - 1) << at)) != 0)
+
+    summed = summed.withColumns({level: within(at, n) for level, at, n in levels})
+
+    def of(level: str, i: int) -> Column:
+        chosen = F.filter(level, lambda t: F.getbit(t.member, F.lit(i)) == 1)
         # 32 bits, of which zero is kept for the empty set.
         hashed = F.transform(F.array(F.transform(chosen, lambda t: t.term_hash)), lambda s: F.when(F.size(s) > 0, F.greatest(F.lit(1).cast("long"), F.xxhash64(F.lit(i), s).bitwiseAND(F.lit(0xFFFFFFFF)))).otherwise(F.lit(0).cast("long")))
         return hashed[0].alias(f"h{i}")
 
-    return summed.select(*keys, *carried, *[of(i) for i in range(SUBSETS)], "copies")
+    of_all = [of(level, i) for level, at, n in levels for i in range(at, at + n)]
+    return summed.select(*keys, *also, *of_all, "copies")
 
 
 def as_string(prefix: str = "") -> Column:

@@ -70,12 +70,13 @@ def op4_i_match(spark: SparkSession, sf_dir: str) -> DataFrame:
     follow = with_next(docs, "doc_id", ["text"])
     half = F.floor(F.char_length("text") / 2).cast("int")
     edited = F.concat(F.left("text", F.char_length("text") - half), F.left("next_text", half))
-    place, kept = ["__block", "__pos"], ["doc_id", "next_block", "next_pos", "n_chars", "edited_sha256"]
+    place = ["__block", "__pos"]
     both = follow.select(*place, "doc_id", "next_block", "next_pos", "text", edited.alias("edited"))
-    sides = both.select(*place, "doc_id", "next_block", "next_pos", F.char_length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), F.posexplode(F.array("text", "edited")).alias("side", "body"))
-    hashed = imatch.hashed_subsets(sides, imatch.lexicon(docs), [*place, "side"], "body", kept).select(*place, "side", *kept, imatch.as_string().alias("print"))
+    kept = F.struct("doc_id", "next_block", "next_pos", F.char_length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"))
+    sides = both.select(*place, kept.alias("facts"), F.posexplode(F.array("text", "edited")).alias("side", "body"))
+    hashed = imatch.hashed_subsets(sides, imatch.lexicon(docs), [*place, "side"], "body", "facts").select(*place, "side", "facts", imatch.as_string().alias("print"))
     print_of = lambda side: F.max(F.when(F.col("side") == side, F.col("print")))
-    rows = cut(hashed.groupBy(*place).agg(*[F.first(c).alias(c) for c in kept], print_of(0).alias("fingerprint"), print_of(1).alias("edited_fingerprint")))
+    rows = cut(hashed.groupBy(*place).agg(F.first("facts").alias("f"), print_of(0).alias("fingerprint"), print_of(1).alias("edited_fingerprint")).select(*place, "f.*", "fingerprint", "edited_fingerprint"))
     following = rows.select(F.col("__block").alias("next_block"), F.col("__pos").alias("next_pos"), F.col("fingerprint").alias("next_fingerprint"))
     joined = rows.join(following, ["next_block", "next_pos"])
     return joined.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", imatch.likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), imatch.likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
