@@ -7,6 +7,7 @@ from chunkwise.catalog import ORACLES, QUERIES
 
 NAMES = [
     "admission_verdicts",
+    "any_loss_exact",
 ]
 
 
