@@ -8,6 +8,7 @@ from chunkwise.catalog import ORACLES, QUERIES
 NAMES = [
     "admission_verdicts",
     "any_loss_exact",
+    "availability_consecutive",
 ]
 
 
