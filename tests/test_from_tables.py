@@ -9,6 +9,7 @@ NAMES = [
     "admission_verdicts",
     "any_loss_exact",
     "availability_consecutive",
+    "availability_scattered",
 ]
 
 
