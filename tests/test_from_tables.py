@@ -10,6 +10,7 @@ NAMES = [
     "any_loss_exact",
     "availability_consecutive",
     "availability_scattered",
+    "cache_hit_measure",
 ]
 
 
