@@ -11,6 +11,7 @@ NAMES = [
     "availability_consecutive",
     "availability_scattered",
     "cache_hit_measure",
+    "ideal_balance_grid",
 ]
 
 
