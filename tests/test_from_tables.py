@@ -12,6 +12,7 @@ NAMES = [
     "availability_scattered",
     "cache_hit_measure",
     "ideal_balance_grid",
+    "intro_failure_model",
 ]
 
 
