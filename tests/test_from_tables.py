@@ -13,6 +13,7 @@ NAMES = [
     "cache_hit_measure",
     "ideal_balance_grid",
     "intro_failure_model",
+    "loss_probability_grid",
 ]
 
 
