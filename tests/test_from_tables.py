@@ -14,6 +14,7 @@ NAMES = [
     "ideal_balance_grid",
     "intro_failure_model",
     "loss_probability_grid",
+    "lost_work_bound",
 ]
 
 
