@@ -15,6 +15,7 @@ NAMES = [
     "intro_failure_model",
     "loss_probability_grid",
     "lost_work_bound",
+    "lqf_choice_fig4",
 ]
 
 
