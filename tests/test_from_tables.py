@@ -16,6 +16,7 @@ NAMES = [
     "loss_probability_grid",
     "lost_work_bound",
     "lqf_choice_fig4",
+    "majorization_choice_fig4",
 ]
 
 
