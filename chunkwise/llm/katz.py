@@ -16,10 +16,12 @@ text; a text's first words have start marks before them.
 
 Scale: rows are not tokens. A block packs some millions of tokens as numbers with its own word list;
 blocks send their distinct words and n-grams (64-bit hashes, sorted) to hash partitions of the count
-tables, partitions add the counts over blocks and answer each block in its own order. Order by order, the
-first block that has an n-gram speaks for it in its context's sums, where some block may need them, and
-blocks are told the weights of the contexts they need: those in which they back off, and those of more
-than ``top`` counts. Memory is
+tables, partitions add the counts over blocks and answer each block in its own order, order by order. An
+n-gram that holds a word or shorter n-gram which no other block has is the block's alone: its count is
+known there and never sent, and the weight of a context that is a block's alone is worked out there. For
+the rest, the first block that has an n-gram speaks for it in its context's sums, where some block may
+need them, and blocks are told the weights of the contexts they need: those in which they back off, and
+those of more than ``top`` counts. Memory is
 bounded by block and partition size; counts, discounts and weights cover all training texts. Nothing but
 the counts of counts reaches the driver.
 
@@ -273,11 +275,8 @@ def _emitted(rows: Iterator[tuple], schema: str, most: int = 8_000_000) -> Itera
         yield pd.DataFrame(out, columns=names)
 
 
-def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
-    """Distinct words (kind 1) and n-grams (kind n) of each block with their training counts, by partition.
-
-    Counts of n-grams are doubled, plus one where a held-out text has it.
-    """
+def word_requests(packed: DataFrame, parts: int) -> DataFrame:
+    """Distinct words (kind 1) of each block with their training counts, by partition."""
 
     def of(row) -> Iterator[tuple]:
         b = Block(row)
@@ -285,11 +284,6 @@ def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
         counts[b.start] = int((b.fold == 0).sum())
         for p, s in _runs(_part(b.hashes, parts)):
             yield p, row["block"], 1, pack_sorted(b.hashes[s]), _planes32(counts[s])
-        for kind, level in enumerate(b.levels(order), 2):
-            at = np.argsort(level.hashes)
-            hashes, counts = level.hashes[at], 2 * level.counts[at] + level.held[at]
-            for p, s in _runs(_part(hashes, parts)):
-                yield p, row["block"], kind, pack_sorted(hashes[s]), _planes32(counts[s])
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -299,14 +293,43 @@ def requests(packed: DataFrame, parts: int, order: int) -> DataFrame:
     return packed.mapInPandas(run, SENT)
 
 
+def gram_requests(packed: DataFrame, answered: DataFrame, parts: int, n: int, top: int) -> DataFrame:
+    """N-grams (kind n) that other blocks may have too, with their training counts doubled, plus one where a held-out text has it, by partition.
+
+    One row of kind -n has the counts of counts of the n-grams that are the block's alone.
+    """
+
+    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        rows = []
+        for _, row in left.iterrows():
+            known = Known(Block(row), right, None, n, answered_to=n - 1)
+            level, sent = known.levels[-1], known.sent(n)
+            at = np.flatnonzero(sent)
+            at = at[np.argsort(level.hashes[at])]
+            hashes, counts = level.hashes[at], 2 * level.counts[at] + level.held[at]
+            rows += [(p, row["block"], n, pack_sorted(hashes[s]), _planes32(counts[s])) for p, s in _runs(_part(hashes, parts))]
+            rows.append((row["block"] % parts, row["block"], -n, b"", _planes32(_spectrum(level.counts[~sent], top))))
+        return pd.DataFrame(rows, columns=[c.split()[0] for c in SENT.split(", ")])
+
+    return packed.groupBy("block").cogroup(answered.groupBy("block")).applyInPandas(run, SENT)
+
+
+def _spectrum(counts: np.ndarray, top: int) -> np.ndarray:
+    """Counts of counts 1..top+1."""
+    return np.bincount(np.minimum(counts, top + 2), minlength=top + 3)[1 : top + 2].astype(np.int64)
+
+
 def answers(sent: DataFrame, top: int) -> DataFrame:
-    """Total counts, in each block's order; for n-grams times four, plus two where a held-out text has it, plus one for the block that speaks for it.
+    """Total counts, in each block's order, doubled, plus one where no other block has it; for n-grams that times four, plus two where a held-out text has it, plus one for the block that speaks for it.
 
     Rows of block -1 hold a partition's total, number of types and counts of counts, as stats.
     """
 
     def run(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
         part, kind = int(key[0]), int(key[1])
+        if kind < 0:
+            alone = np.sum([_unplanes32(x).astype(np.int64) for x in g["counts"]], axis=0)
+            return pd.DataFrame([(-1, part, -kind, b"", np.array([0, 0, *alone], dtype=np.int64))], columns=["block", "part", "kind", "body", "stats"])
         lists = [unpack_sorted(x) for x in g["words"]]
         counts = np.concatenate([_unplanes32(x) for x in g["counts"]]).astype(np.int64)
         distinct, at, place = numbered_first(np.concatenate(lists))
@@ -316,9 +339,8 @@ def answers(sent: DataFrame, top: int) -> DataFrame:
             counts = counts >> 1
         total = np.bincount(place, weights=counts, minlength=len(at)).astype(np.int64)
         counted = np.where(distinct == START, 0, total) if kind == 1 else total
-        spectrum = np.bincount(np.minimum(counted, top + 2), minlength=top + 3)[1 : top + 2].astype(np.int64)
-        out = [(-1, part, kind, b"", np.array([counted.sum(), (counted > 0).sum(), *spectrum], dtype=np.int64))]
-        answer = total[place]
+        out = [(-1, part, kind, b"", np.array([counted.sum(), (counted > 0).sum(), *_spectrum(counted, top)], dtype=np.int64))]
+        answer = (2 * total + (np.bincount(place, minlength=len(at)) == 1))[place]
         if kind > 1:
             speaks = np.zeros(len(place), dtype=np.int64)
             speaks[at] = 1
@@ -362,20 +384,36 @@ def spectrum_of(one: list[int], grams: list[list[int]], top: int, least: int) ->
 
 
 class Known:
-    """What a block knows of its n-grams after the answers, order by order."""
+    """What a block knows of its n-grams after the answers, order by order; without a spectrum, no chances."""
 
-    def __init__(self, b: Block, answered: pd.DataFrame, spectrum: Spectrum, order: int):
+    def __init__(self, b: Block, answered: pd.DataFrame, spectrum: Spectrum | None, order: int, answered_to: int | None = None):
         self.block, self.answered, self.spectrum = b, answered, spectrum
-        self.words = self._body(1, _unplanes)
+        told = self._body(1, _unplanes)
+        self.words = told >> 1
         self.levels = b.levels(order)
-        self.totals, self.held, self.speaks = [], [], []
-        for kind, level in enumerate(self.levels, 2):
-            told = np.zeros(len(level.grams), dtype=np.int64)
-            told[np.argsort(level.hashes)] = self._body(kind, _unplanes)
-            self.totals.append(told >> 2)
+        self.totals, self.held, self.speaks, self.alone = [], [], [], [(told & 1).astype(bool)]
+        for kind, level in enumerate(self.levels[: (answered_to or order) - 1], 2):
+            told = 8 * level.counts + 4 + 2 * level.held + 1
+            at = np.flatnonzero(self.sent(kind))
+            told[at[np.argsort(level.hashes[at])]] = self._body(kind, _unplanes)
+            self.totals.append(told >> 3)
+            self.alone.append((told & 4).astype(bool))
             self.held.append((told & 2).astype(bool))
             self.speaks.append((told & 1).astype(bool))
-        self.chances = [spectrum.word_probability(self.words)]
+        self.chances = [spectrum.word_probability(self.words)] if spectrum else []
+
+    def shorter(self, n: int) -> np.ndarray:
+        """Each n-gram of order n without its first word: its place among those of the order below."""
+        level = self.levels[n - 2]
+        return self.block.tokens[level.sample] if n == 2 else self.levels[n - 3].place[level.sample]
+
+    def context_alone(self, n: int) -> np.ndarray:
+        """Contexts of order n that no other block has; all n-grams in them are this block's alone too."""
+        return self.alone[0] if n == 2 else np.concatenate([self.alone[n - 2], [False]])
+
+    def sent(self, n: int) -> np.ndarray:
+        """N-grams of order n that other blocks may have: all of whose parts they have."""
+        return ~(self.context_alone(n)[self.levels[n - 2].gram_context] | self.alone[n - 2][self.shorter(n)])
 
     def _body(self, kind: int, read) -> np.ndarray:
         g = self.answered[self.answered["kind"] == kind].sort_values("part")
@@ -390,29 +428,40 @@ class Known:
 
     def lower(self, n: int) -> np.ndarray:
         """p(w | c') of each n-gram of order n."""
-        level = self.levels[n - 2]
-        return self.chances[n - 2][self.block.tokens[level.sample] if n == 2 else self.levels[n - 3].place[level.sample]]
+        return self.chances[n - 2][self.shorter(n)]
 
     def wanted(self, n: int) -> np.ndarray:
-        """Contexts whose weight may matter somewhere: those of held-out texts, those where nothing may be discounted, all where n-grams are cut off."""
+        """Shared contexts whose weight may matter somewhere: those of held-out texts, those where nothing may be discounted, all where n-grams are cut off."""
         counts = self.context_counts(n)
         if n == 2 or self.spectrum.least > 1:
-            return np.ones(len(counts), dtype=bool)
-        return np.concatenate([self.held[n - 3], [True]]) | (counts > self.spectrum.top)
+            return ~self.context_alone(n)
+        return (np.concatenate([self.held[n - 3], [True]]) | (counts > self.spectrum.top)) & ~self.context_alone(n)
 
-    def needed(self, n: int) -> np.ndarray:
-        """Contexts whose weight matters here, sorted by hash: where some n-gram is not kept, or nothing may be discounted."""
-        level = self.levels[n - 2]
+    def matters(self, n: int) -> np.ndarray:
+        """Contexts whose weight matters here: where some n-gram is not kept, or nothing may be discounted."""
         mask = self.context_counts(n) > self.spectrum.top
-        mask[level.gram_context[self.kept(n) == 0]] = True
-        at = np.flatnonzero(mask)
-        return at[np.argsort(level.context_hash[at])]
+        mask[self.levels[n - 2].gram_context[self.kept(n) == 0]] = True
+        return mask
+
+    def needed(self, n: int) -> np.ndarray:
+        """Those of them that other blocks have too, sorted by hash."""
+        at = np.flatnonzero(self.matters(n) & ~self.context_alone(n))
+        return at[np.argsort(self.levels[n - 2].context_hash[at])]
+
+    def sums(self, n: int, mine: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Of some kept n-grams, by context: the discounted counts and the chances one order below."""
+        context, size, kept = self.levels[n - 2].gram_context[mine], len(self.levels[n - 2].context_hash), self.kept(n)[mine]
+        mass = np.bincount(context, weights=self.spectrum.grams[n - 2](kept) * kept, minlength=size)
+        return mass, np.bincount(context, weights=self.lower(n)[mine], minlength=size)
 
     def climb(self, n: int) -> None:
         """Chances of the n-grams of order n, from those below and the weights answered."""
         level, kept = self.levels[n - 2], self.kept(n)
         signed = np.ones(len(level.context_hash))
         signed[self.needed(n)] = self._body(WEIGHTS + n, lambda x: unpack(x, np.float64))
+        here = self.matters(n) & self.context_alone(n)
+        alpha, added = weight(self.context_counts(n).astype(float), *self.sums(n, here[level.gram_context] & (kept > 0)))
+        signed[here] = np.where(added, -alpha, alpha)[here]
         total = self.context_counts(n) + np.signbit(signed)
         at = level.gram_context
         with np.errstate(divide="ignore", invalid="ignore"):
@@ -431,10 +480,8 @@ def context_sums(packed: DataFrame, answered: DataFrame, spectrum: Spectrum, par
                 known.climb(m)
             level, kept = known.levels[n - 2], known.kept(n)
             mine = known.speaks[n - 2] & (kept > 0) & known.wanted(n)[level.gram_context]
-            context, size = level.gram_context[mine], len(level.context_hash)
-            mass = np.bincount(context, weights=spectrum.grams[n - 2](kept[mine]) * kept[mine], minlength=size)
-            lower = np.bincount(context, weights=known.lower(n)[mine], minlength=size)
-            at = np.unique(context)
+            mass, lower = known.sums(n, mine)
+            at = np.unique(level.gram_context[mine])
             at = at[np.argsort(level.context_hash[at])]
             counts = known.context_counts(n)
             rows += [(p, row["block"], False, pack_sorted(level.context_hash[at[s]]), _planes32(counts[at[s]]), _real(mass[at[s]]), _real(lower[at[s]])) for p, s in _runs(_part(level.context_hash[at], parts))]
@@ -527,7 +574,9 @@ def _score(docs: DataFrame, held: Column, key: str, text: str, order: int, top:
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
     total = packed.agg(F.sum("n_tokens")).first()[0] or 0
     parts = max(width, -(-total // part_tokens))
-    answered = cut(answers(requests(packed, parts, order), top))
+    answered = cut(answers(word_requests(packed, parts), top))
+    for n in range(2, order + 1):
+        answered = answered.unionByName(cut(answers(gram_requests(packed, answered.where("block <> -1"), parts, n, top), top)))
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
     listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in range(1, order + 1)}

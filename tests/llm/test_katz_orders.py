@@ -121,3 +121,17 @@ def test_trigrams_beat_bigrams_on_held_out_text(spark):
         row = katz.score(docs, held, order=order).where("held_out").agg(F.sum("score") / F.sum("n_tokens"), F.sum("base_score") / F.sum("n_tokens")).first()
         per_token[order], base = row[0], row[1]
     assert per_token[2] > per_token[1] and per_token[2] > base + 0.5 and per_token[3] > per_token[2] - 0.05
+
+
+def test_ngrams_of_one_block_are_not_sent(spark):
+    """Two blocks share "a b c" only; what holds a word of one block stays there, and is counted all the same."""
+    frame = spark.createDataFrame([(1, "a b c x1 x2 a b c"), (2, "y1 y2 y3 a b c")], "doc_id long, text string").repartitionByRange(2, "doc_id")
+    packed = katz.tokenised(frame, F.lit(False), "doc_id", "text").localCheckpoint()
+    assert packed.count() == 2
+    told = katz.answers(katz.word_requests(packed, 2), TOP).localCheckpoint()
+    sent = katz.gram_requests(packed, told.where("block <> -1"), 2, 2, TOP).localCheckpoint()
+    # start-a, a-b, b-c, c-end in the first block; a-b, b-c, c-end in the second
+    assert sum(len(katz.unpack_sorted(r["words"])) for r in sent.where("kind = 2").collect()) == 7
+    stats = [r["stats"] for r in katz.answers(sent, TOP).where("block = -1").collect()]
+    # of 11 distinct bigrams, a-b and b-c occur three times, c-end twice
+    assert [sum(s[i] for s in stats) for i in (2, 3, 4)] == [8, 1, 2]
