@@ -52,19 +52,31 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-@contextlib.contextmanager
-def dropping_shuffles(spark: SparkSession) -> Iterator[None]:
-    """Frames made inside drop their shuffle files as soon as the action that wrote them ends.
+def cut_by(df: DataFrame, key: str, parts: int) -> DataFrame:
+    """As cut, dealt by a key; frames that were dealt alike meet on it without another shuffle.
 
-    For chains of checkpointed steps, whose shuffles nothing reads again.
+    Adaptive execution, which would hide how the rows are dealt, is off meanwhile.
     """
-    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(name, "false")
-    spark.conf.set(name, "true")
+    with setting(df.sparkSession, "spark.sql.adaptive.enabled", "false"):
+        return cut(df.repartition(parts, key))
+
+
+@contextlib.contextmanager
+def setting(spark: SparkSession, name: str, value: str) -> Iterator[None]:
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, value)
     try:
         yield
     finally:
-        spark.conf.set(name, before)
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+
+
+def dropping_shuffles(spark: SparkSession) -> contextlib.AbstractContextManager[None]:
+    """Frames made inside drop their shuffle files as soon as the action that wrote them ends.
+
+    For chains of checkpointed steps, whose shuffles nothing reads again.
+    """
+    return setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true")
 
 
 def numbered(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:

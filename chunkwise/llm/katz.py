@@ -21,7 +21,8 @@ n-gram that holds a word or shorter n-gram which no other block has is the block
 known there and never sent, and the weight of a context that is a block's alone is worked out there. For
 the rest, the first block that has an n-gram speaks for it in its context's sums, where some block may
 need them, and blocks are told the weights of the contexts they need: those in which they back off, and
-those of more than ``top`` counts. Memory is
+those of more than ``top`` counts in which they see no discount. Blocks and answers are dealt by the
+block's number as they are checkpointed, so that no later step shuffles them. Memory is
 bounded by block and partition size; counts, discounts and weights cover all training texts. Nothing but
 the counts of counts reaches the driver.
 
@@ -43,7 +44,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, cut, dropping_shuffles
+from .common import LOWER_BYTES, cut_by, dropping_shuffles
 
 BLOCK_TOKENS = 2_000_000
 START = np.uint64(1)
@@ -438,9 +439,14 @@ class Known:
         return (np.concatenate([self.held[n - 3], [True]]) | (counts > self.spectrum.top)) & ~self.context_alone(n)
 
     def matters(self, n: int) -> np.ndarray:
-        """Contexts whose weight matters here: where some n-gram is not kept, or nothing may be discounted."""
+        """Contexts whose weight matters here: where some n-gram is not kept, or nothing may be discounted.
+
+        Where a kept n-gram of the block is discounted, nothing was added to the context's total.
+        """
+        context, kept = self.levels[n - 2].gram_context, self.kept(n)
         mask = self.context_counts(n) > self.spectrum.top
-        mask[self.levels[n - 2].gram_context[self.kept(n) == 0]] = True
+        mask[context[self.spectrum.grams[n - 2](kept) < 1]] = False
+        mask[context[kept == 0]] = True
         return mask
 
     def needed(self, n: int) -> np.ndarray:
@@ -527,8 +533,11 @@ def backoff_weights(sums: DataFrame, n: int) -> DataFrame:
 
 
 def weight(total: np.ndarray, kept: np.ndarray, lower: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Backoff weights of contexts, and whether their totals are raised by one to leave some mass."""
-    added = (kept > 0) & (total - kept <= 1e-9 * np.maximum(total, 1))
+    """Backoff weights of contexts, and whether their totals are raised by one to leave some mass.
+
+    Without a discount all counts are whole and their sums exact; with one, less than the total is kept.
+    """
+    added = (kept > 0) & (kept >= total)
     with np.errstate(divide="ignore", invalid="ignore"):
         alpha = (1 - kept / (total + added)) / (1 - lower)
     return np.where(kept > 0, alpha, 1.0), added
@@ -570,19 +579,19 @@ def score(docs: DataFrame, held: Column, key: str = "doc_id", text: str = "text"
 
 def _score(docs: DataFrame, held: Column, key: str, text: str, order: int, top: int, part_tokens: int, least: int) -> DataFrame:
     spark = docs.sparkSession
-    packed = cut(tokenised(docs, held, key, text))
     width = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    packed = cut_by(tokenised(docs, held, key, text), "block", width)
     total = packed.agg(F.sum("n_tokens")).first()[0] or 0
     parts = max(width, -(-total // part_tokens))
-    answered = cut(answers(word_requests(packed, parts), top))
+    answered = cut_by(answers(word_requests(packed, parts), top), "block", width)
     for n in range(2, order + 1):
-        answered = answered.unionByName(cut(answers(gram_requests(packed, answered.where("block <> -1"), parts, n, top), top)))
+        answered = answered.unionByName(cut_by(answers(gram_requests(packed, answered.where("stats is null"), parts, n, top), top), "block", width))
     stats = answered.where("block = -1").select("kind", F.posexplode("stats").alias("i", "n")).groupBy("kind", "i").agg(F.sum("n").alias("n")).collect()
     got = {(r["kind"], r["i"]): r["n"] for r in stats}
     listed = {kind: [got.get((kind, i), 0) for i in range(top + 3)] for kind in range(1, order + 1)}
     spectrum = spectrum_of(listed[1], [listed[n][2:] for n in range(2, order + 1)], top, least)
-    answered = answered.where("block <> -1")
+    answered = answered.where("stats is null")  # a condition on block would hide that the union is dealt by it
     for n in range(2, order + 1):
         so_far = answered.where((F.col("kind") <= n) | (F.col("kind") >= WEIGHTS))
-        answered = answered.unionByName(cut(backoff_weights(context_sums(packed, so_far, spectrum, parts, n), n)))
+        answered = answered.unionByName(cut_by(backoff_weights(context_sums(packed, so_far, spectrum, parts, n), n), "block", width))
     return token_scores(packed, answered, spectrum, order)

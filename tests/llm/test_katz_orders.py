@@ -135,3 +135,33 @@ def test_ngrams_of_one_block_are_not_sent(spark):
     stats = [r["stats"] for r in katz.answers(sent, TOP).where("block = -1").collect()]
     # of 11 distinct bigrams, a-b and b-c occur three times, c-end twice
     assert [sum(s[i] for s in stats) for i in (2, 3, 4)] == [8, 1, 2]
+
+
+def test_blocks_and_answers_are_dealt_once(spark):
+    """No step shuffles the blocks again, nor what they were told."""
+    scored = katz.score(spark.createDataFrame(corpus(), "doc_id long, text string").repartition(3), F.col("doc_id") % 4 == 1)
+    plan = scored._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapCoGroupsInPandas" in plan and "Exchange" not in plan
+
+
+def test_weights_are_not_asked_for_where_a_discount_is_seen(spark):
+    """Of two blocks, one sees the discounted "r t", the other only "r s"; both must ask for "p", which has no discount."""
+    rows = [(1, "p q " * 8 + "r s " * 8 + "r t r t"), (2, "p q " * 8 + "r s " * 8), (3, "t t t t t q t q q q")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartitionByRange(3, "doc_id")
+    packed = katz.tokenised(frame, F.lit(False), "doc_id", "text").localCheckpoint()
+    told = katz.answers(katz.word_requests(packed, 1), TOP).localCheckpoint()
+    told = told.unionByName(katz.answers(katz.gram_requests(packed, told.where("block <> -1"), 1, 2, TOP), TOP)).localCheckpoint()
+    spectrum = katz.Spectrum(50, 6, katz.Discounts((0.0, *[0.5] * TOP)), (katz.Discounts((0.0, *[0.5] * TOP)),), 0.1, TOP, 1)
+    asked = katz.context_sums(packed, told.where("block <> -1"), spectrum, 1, 2).where("needs").collect()
+    have = {r["block"]: katz.Block(r) for r in packed.collect()}
+    of = {r["block"]: {w for w in "pr" if _hash(w) in set(katz.unpack_sorted(r["words"]).tolist())} for r in asked}
+    assert sorted((int(have[b].ids[0]), "".join(sorted(w))) for b, w in of.items() if w) == [(1, "p"), (2, "pr")]
+    got = {r["doc_id"]: r["score"] for r in katz.score(frame, F.lit(False), order=3).collect()}
+    slow = Slow([t for _, t in rows], 3, 1)
+    assert got == pytest.approx({i: slow.score(t) for i, t in rows})
+
+
+def _hash(word):
+    from xxhash import xxh64_intdigest
+
+    return xxh64_intdigest(word, 7)
